@@ -67,7 +67,7 @@ def map_texts(
     return df.mapInArrow(run, schema)
 
 
-def slices(batch: pa.RecordBatch, max_rows: int = 2048, max_bytes: int = 8 << 20) -> Iterator[pa.RecordBatch]:
+def slices(batch: pa.RecordBatch, max_rows: int = 2048, max_bytes: int = 3 << 20) -> Iterator[pa.RecordBatch]:
     """Cuts of a batch of at most max_rows rows and, where one row is not longer itself, about max_bytes bytes."""
     n = batch.num_rows
     if n == 0:

@@ -3,13 +3,13 @@
 A set's signature has CHUNKS chunks of CHUNK symbols of 16 bits. Two signatures at distance D share, by pigeonhole, a
 chunk with at most D // CHUNKS errors; with one error allowed, each chunk is indexed CHUNK times, leaving one symbol
 out. Every pair at a distance up to 2 * CHUNKS - 1 (19 of 50 symbols) therefore meets in some bucket, and a pair of
-similarity 0.8 meets with probability 1 - 2e-6 anyway. Met pairs are never dropped for their distance unless it lies
-beyond FAR_APART, which similarity 0.8 exceeds with probability 1e-8; the rest is compared on the full sets.
+similarity 0.8 meets with probability 1 - 2e-6 anyway.
 
 Documents with equal sets are one class from the start, so groups of copies weigh as one row. Buckets are not expanded
-into pairs: first each member is tried against two leaders of its bucket, links are confirmed and components built;
-then only members of different components that still meet are tried against each other. Buckets that stay large are
-split by the other chunks' keys first (a pair within distance 17 shares two of them).
+into pairs. First each member is tried against two leaders of its bucket; links are confirmed on the full sets and
+components built. Buckets whose members all ended in one component are done. The members of the others are compared
+across components: exactly, by the prefixes of their sets in one order of the shingles, frequent ones last, so that a
+passage which a great many documents share brings no two of them together.
 """
 
 from __future__ import annotations
@@ -23,13 +23,14 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dagview.llm._common import column_bytes, components, drop_scratch, map_texts, materialize, table
+from dagview.llm._common import column_bytes, components, drop_scratch, map_texts, materialize, slices, table
 
 CHUNKS, CHUNK = 10, 5
 SYMBOLS = CHUNKS * CHUNK
-FAR_APART = 27
-#: Members of a bucket above which it is split before its members meet.
-LARGE = 400
+#: Leaders are tried up to this distance; pairs further apart are left to the exact second pass.
+LEADER_DISTANCE = 15
+#: Counters of the shingle order, whatever the size of the input.
+ORDER_BITS = 20
 
 _RNG = np.random.default_rng(20240517)
 _FACTORS = _RNG.integers(1, 1 << 63, SYMBOLS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
@@ -95,26 +96,24 @@ def chunk_keys(sig: np.ndarray) -> np.ndarray:
 
 
 def sketch(docs: DataFrame, size: int) -> DataFrame:
-    """(doc_id, n_shingles, digest binary, sig binary, keys array<long>); digest null for an empty set."""
+    """(doc_id, n_shingles, digest binary, sig binary); digest and sig null for an empty set."""
 
     def fn(batch: pa.RecordBatch) -> pa.RecordBatch:
         sets = [shingles(t, size) for t in column_bytes(batch, "text")]
         lens = np.array([len(s) for s in sets], np.int64)
         full = np.flatnonzero(lens)
         sigs: list = [None] * len(sets)
-        keys: list = [None] * len(sets)
         if len(full):
             sig = signature(np.concatenate([sets[i] for i in full]), np.concatenate([[0], np.cumsum(lens[full])[:-1]]))
-            ck = chunk_keys(sig)
             for j, i in enumerate(full.tolist()):
-                sigs[i], keys[i] = sig[j].tobytes(), ck[j].tobytes()
+                sigs[i] = sig[j].tobytes()
         digest = [hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None for s in sets]
         return pa.RecordBatch.from_arrays(
-            [batch.column("doc_id"), pa.array(lens), pa.array(digest, pa.binary()), pa.array(sigs, pa.binary()), pa.array(keys, pa.binary())],
-            ["doc_id", "n_shingles", "digest", "sig", "keys"],
+            [batch.column("doc_id"), pa.array(lens), pa.array(digest, pa.binary()), pa.array(sigs, pa.binary())],
+            ["doc_id", "n_shingles", "digest", "sig"],
         )
 
-    return map_texts(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), fn, "doc_id long, n_shingles long, digest binary, sig binary, keys binary")
+    return map_texts(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), fn, "doc_id long, n_shingles long, digest binary, sig binary")
 
 
 def bucket_rows(reps: DataFrame) -> DataFrame:
@@ -124,21 +123,22 @@ def bucket_rows(reps: DataFrame) -> DataFrame:
         for b in batches:
             for at in range(0, b.num_rows, 1024):
                 part = b.slice(at, 1024)
-                k = np.frombuffer(b"".join(part.column("keys").to_pylist()), np.int64)
+                sig = np.frombuffer(b"".join(part.column("sig").to_pylist()), np.uint16).reshape(-1, SYMBOLS)
+                k = chunk_keys(sig).ravel()
                 yield pa.RecordBatch.from_arrays([pa.array(k), pa.array(np.repeat(part.column("rep").to_numpy(zero_copy_only=False), SYMBOLS))], ["key", "rep"])
 
-    return reps.select("rep", "keys").mapInArrow(run, "key long, rep long")
+    return reps.select("rep", "sig").mapInArrow(run, "key long, rep long")
 
 
-def far_filter(pairs: DataFrame) -> DataFrame:
-    """Pairs (a, b, sig_a, sig_b) whose signatures are within FAR_APART."""
+def near_filter(pairs: DataFrame) -> DataFrame:
+    """Pairs (a, b, sig_a, sig_b) whose signatures are within LEADER_DISTANCE."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             if not b.num_rows:
                 continue
             x, y = (np.frombuffer(b"".join(b.column(c).to_pylist()), np.uint16).reshape(-1, SYMBOLS) for c in ("sig_a", "sig_b"))
-            yield b.filter(pa.array((x != y).sum(1) <= FAR_APART)).select(["a", "b"])
+            yield b.filter(pa.array((x != y).sum(1) <= LEADER_DISTANCE)).select(["a", "b"])
 
     return pairs.mapInArrow(run, "a long, b long")
 
@@ -148,16 +148,19 @@ def with_signatures(pairs: DataFrame, reps: DataFrame) -> DataFrame:
     return pairs.join(sig.toDF("a", "sig_a"), "a").join(sig.toDF("b", "sig_b"), "b").select("a", "b", "sig_a", "sig_b")
 
 
-def confirm(pairs: DataFrame, docs: DataFrame, size: int, percent: int) -> DataFrame:
-    """The pairs whose full sets satisfy 100 * |A & B| >= percent * |A | B|. Sets are rebuilt from whole texts."""
-    wanted = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
+def full_sets(docs: DataFrame, ids: DataFrame, size: int) -> DataFrame:
+    """(doc_id, s): the full sets of the documents in ids(doc_id), rebuilt from their whole texts."""
 
     def fn(batch: pa.RecordBatch) -> pa.RecordBatch:
         sets = [shingles(t, size).tobytes() for t in column_bytes(batch, "text")]
         return pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(sets, pa.binary())], ["doc_id", "s"])
 
-    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(wanted, "doc_id", "left_semi")
-    sets = materialize(map_texts(own, fn, "doc_id long, s binary"), "nd-sets")
+    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(ids, "doc_id", "left_semi")
+    return map_texts(own, fn, "doc_id long, s binary")
+
+
+def confirm(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """The pairs whose full sets satisfy 100 * |A & B| >= percent * |A | B|."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -174,47 +177,91 @@ def confirm(pairs: DataFrame, docs: DataFrame, size: int, percent: int) -> DataF
     return joined.mapInArrow(run, "a long, b long")
 
 
-def split_large(rows: DataFrame, reps: DataFrame, rounds: int = 2) -> DataFrame:
-    """Buckets of more than LARGE members become, for each other key of their members, a bucket of both keys."""
-    for _ in range(rounds):
-        big = rows.groupBy("key").count().where(F.col("count") > LARGE).select("key")
-        if not big.limit(1).count():
-            break
-        large = rows.join(big, "key", "left_semi")
-        finer = large.join(bucket_rows(reps.join(large.select("rep").distinct(), "rep", "left_semi")).withColumnRenamed("key", "k2"), "rep")
-        finer = finer.where("key <> k2").select(F.xxhash64(F.least("key", "k2"), F.greatest("key", "k2")).alias("key"), "rep").distinct()
-        shared = finer.groupBy("key").count().where("count > 1").select("key")
-        rows = materialize(rows.join(big, "key", "left_anti").unionByName(finer.join(shared, "key", "left_semi")), "nd-split")
-    return rows
+def shingle_order(sets: DataFrame) -> np.ndarray:
+    """Counts of shingles by the low bits of their hashes: a fixed number of counters that rank the shingles."""
+    mask = np.uint64((1 << ORDER_BITS) - 1)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros(1 << ORDER_BITS, np.int64)
+        for b in batches:
+            for piece in slices(b):
+                low = np.frombuffer(b"".join(piece.column("s").to_pylist()), np.uint64) & mask
+                total += np.bincount(low.astype(np.int64), minlength=len(total))
+        yield pa.RecordBatch.from_arrays([pa.array(np.flatnonzero(total)), pa.array(total[total > 0])], ["i", "c"])
+
+    per = sets.select("s").mapInArrow(run, "i long, c long").groupBy("i").agg(F.sum("c").alias("c"))
+    total = np.zeros(1 << ORDER_BITS, np.int64)
+    got = per.toArrow()
+    total[got.column("i").to_numpy()] = got.column("c").to_numpy()
+    return total
+
+
+def prefixes(members: DataFrame, order: np.ndarray, percent: int) -> DataFrame:
+    """(shingle, rep, component, pos, n): the first shingles of each set, of which two sets that link share one."""
+    shared = members.sparkSession.sparkContext.broadcast(order)
+    mask = np.uint64((1 << ORDER_BITS) - 1)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rank = shared.value
+        for b in batches:
+            for s, rep, comp in zip(b.column("s"), b.column("rep").to_pylist(), b.column("component").to_pylist(), strict=True):
+                h = np.frombuffer(s.as_py(), np.uint64)
+                n = len(h)
+                k = n - -(-percent * n // 100) + 1
+                first = h[np.lexsort((h, rank[(h & mask).astype(np.int64)]))[:k]]
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(first.view(np.int64)), *[pa.array(np.full(k, v, np.int64)) for v in (rep, comp)], pa.array(np.arange(k)), pa.array(np.full(k, n, np.int64))],
+                    ["shingle", "rep", "component", "pos", "n"],
+                )
+
+    return members.mapInArrow(run, "shingle long, rep long, component long, pos long, n long")
+
+
+def cross_pairs(posts: DataFrame, percent: int) -> DataFrame:
+    """Pairs (a, b) of different components that may link, by a shared prefix shingle and the room left behind it.
+
+    The component with most members at a shingle stands on one side only, so a large group isn't paired with itself.
+    """
+    at = posts.groupBy("shingle", "component").agg(F.count("*").alias("m"))
+    at = at.groupBy("shingle").agg(F.count("*").alias("c"), F.max_by("component", F.struct("m", "component")).alias("main")).where("c > 1")
+    rows = materialize(posts.join(at.select("shingle", "main"), "shingle"), "nd-posts")
+    left = rows.select("shingle", *[F.col(c).alias(f"{c}_a") for c in ("rep", "component", "pos", "n")])
+    right = rows.where("component <> main").select("shingle", "main", *[F.col(c).alias(f"{c}_b") for c in ("rep", "component", "pos", "n")])
+    room = F.least(F.col("n_a") - F.col("pos_a"), F.col("n_b") - F.col("pos_b"))
+    may = (100 + percent) * room >= percent * (F.col("n_a") + F.col("n_b"))
+    once = (F.col("component_a") == F.col("main")) | (F.col("rep_a") < F.col("rep_b"))
+    met = left.join(right, (left["shingle"] == right["shingle"]) & (F.col("component_a") != F.col("component_b")) & once & may)
+    return met.select(F.least("rep_a", "rep_b").alias("a"), F.greatest("rep_a", "rep_b").alias("b")).distinct()
 
 
 def link_classes(docs: DataFrame, reps: DataFrame, size: int, percent: int) -> DataFrame:
     """(id, component) of representatives that have a link to another class."""
-    spark = docs.sparkSession
     rows = bucket_rows(reps)
-    shared = rows.groupBy("key").agg(F.count("*").alias("n"), F.min("rep").alias("lead"), F.min_by("rep", F.xxhash64("rep")).alias("lead2")).where("n > 1")
-    met = materialize(rows.join(shared.drop("n"), "key"), "nd-met")
+    met = materialize(rows.join(rows.groupBy("key").agg(F.count("*").alias("m")).where("m > 1").select("key"), "key", "left_semi"), "nd-met")
+    lead = met.groupBy("key").agg(F.min("rep").alias("lead"), F.min_by("rep", F.xxhash64("rep")).alias("lead2"))
     star = (
-        met.select(F.explode(F.array("lead", "lead2")).alias("x"), "rep")
+        met.join(lead, "key")
+        .select(F.explode(F.array("lead", "lead2")).alias("x"), "rep")
         .where("x <> rep")
         .select(F.least("x", "rep").alias("a"), F.greatest("x", "rep").alias("b"))
         .distinct()
     )
-    near = materialize(far_filter(with_signatures(star, reps)), "nd-star")
-    first = materialize(confirm(near, docs, size, percent), "nd-links")
+    near = materialize(near_filter(with_signatures(star, reps)), "nd-star")
+    ends = near.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
+    sets = materialize(full_sets(docs, ends, size), "nd-sets")
+    first = materialize(confirm(near, sets, percent), "nd-links")
+    drop_scratch(sets)
     comp = components(first)
-    labelled = met.select("key", "rep").join(comp.withColumnRenamed("id", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
+    named = lambda df: df.join(comp.withColumnRenamed("id", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
+    labelled = named(met)
     mixed = labelled.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("key")
-    left = materialize(split_large(labelled.join(mixed, "key", "left_semi").select("key", "rep"), reps), "nd-left")
-    side = left.join(comp.withColumnRenamed("id", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
-    rest = (
-        side.toDF("a", "key", "ca").join(side.toDF("b", "key", "cb"), "key").where("ca <> cb AND a < b").select("a", "b").distinct()
-    )
-    rest = rest.join(near, ["a", "b"], "left_anti")
-    near2 = materialize(far_filter(with_signatures(rest, reps)), "nd-rest")
-    links = materialize(first.unionByName(confirm(near2, docs, size, percent)), "nd-links")
+    rest = met.join(mixed, "key", "left_semi").select("rep").distinct()
+    sets = materialize(full_sets(docs, rest.withColumnRenamed("rep", "doc_id"), size), "nd-sets")
+    posts = prefixes(named(sets.withColumnRenamed("doc_id", "rep")), shingle_order(sets), percent)
+    pairs = cross_pairs(posts, percent).join(near, ["a", "b"], "left_anti")
+    links = materialize(first.unionByName(confirm(pairs, sets, percent)), "nd-links")
     out = components(links)
-    for x in (met, near, first, left, near2):
+    for x in (met, near, first, sets):
         drop_scratch(x)
     return out
 
@@ -228,7 +275,7 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFr
     """
     sketched = materialize(sketch(docs, size), "nd-sketch")
     classes = sketched.where("digest IS NOT NULL AND doc_id IS NOT NULL").groupBy("digest").agg(
-        F.min("doc_id").alias("rep"), F.count("*").alias("n"), F.first("sig").alias("sig"), F.first("keys").alias("keys")
+        F.min("doc_id").alias("rep"), F.count("*").alias("n"), F.first("sig").alias("sig")
     )
     reps = materialize(classes, "nd-reps")
     comp = link_classes(docs, reps, size, percent)
