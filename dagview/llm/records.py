@@ -8,6 +8,7 @@ end is the frame's closing byte. Shards ascend by doc_id. The index is Parquet:
 
 from __future__ import annotations
 
+import gc
 import os
 import re
 import struct
@@ -16,15 +17,20 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from dagview.llm.bpe import byte_chars
 from dagview.llm._common import column_texts, env_path, map_texts, scratch_path, table
 
 MASK = 0xA282EAD8
 HEAD, CRC, PAYLOAD = struct.Struct("<Q"), struct.Struct("<I"), struct.Struct("<qB")
 #: In a text of only these characters white space means blank, tab, carriage return and line feed, to every library.
 UNUSUAL = re.compile("[^\t\n\r\x20-\x7e\xa1-ɏ]")
+#: The library's own splitting pattern, for texts of those characters.
+PIECES = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
+SPELLING = {b: c for b, c in byte_chars().items() if chr(b) != c}
 CHUNKS = re.compile(r" ?[^ \t\n\r]+|[ \t\n\r]+(?![^ \t\n\r])|[ \t\n\r]+")
 
 
@@ -56,38 +62,59 @@ def frames(data: bytes, at: int = 0, end: int | None = None) -> Iterator[tuple[i
         at += n + 17
 
 
+class ChunkIds(dict):
+    """chunk -> its ids as bytes, made by the library's merges on first use and kept within a bounded room."""
+
+    def __init__(self, model, code: str):
+        super().__init__()
+        self.tokenize, self.code = model.tokenize, code
+
+    def __missing__(self, chunk: str) -> bytes:
+        if chunk.isascii() and chunk[1:].isalpha() and chunk[0] == " ":
+            ids = [t.id for t in self.tokenize("\u0120" + chunk[1:])]
+        else:
+            ids = [t.id for p in PIECES.findall(chunk) for t in self.tokenize(p.encode().decode("latin-1").translate(SPELLING))]
+        out = self[chunk] = struct.pack(f"<{len(ids)}{self.code}", *ids)
+        return out
+
+
 class ChunkEncoder:
     """The tokenizers library over distinct chunks: merges never cross them, so a bounded cache keeps each one's ids."""
 
-    def __init__(self, name: str, width: int, room: int = 500_000):
+    def __init__(self, name: str, width: int, room: int = 600_000, lasting: int = 9):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         import tokenizers
 
+        # Nothing here makes cycles, and collections would walk the cache again and again.
+        gc.disable()
         self.lib = tokenizers.Tokenizer.from_file(env_path(name))
         self.lib.no_truncation()
         self.lib.no_padding()
         self.special = [t.content for t in self.lib.get_added_tokens_decoder().values()]
-        self.room, self.width, self.cache = room, width, {}
+        self.room, self.lasting, self.width = room, lasting, width
+        self.ids = ChunkIds(self.lib.model, "H" if width == 2 else "I")
+
+    def whole(self, text: str) -> bytes:
+        return np.array(self.lib.encode(text, add_special_tokens=False).ids, f"<u{self.width}").tobytes()
 
-    def pack(self, ids: list[int]) -> bytes:
-        return np.array(ids, f"<u{self.width}").tobytes()
+    def make_room(self) -> None:
+        """Short chunks come again most; long ones go first."""
+        if len(self.ids) > self.room:
+            for limit in (self.lasting, self.lasting // 2):
+                if len(self.ids) > self.room // 2:
+                    for c in [c for c in self.ids if len(c) > limit]:
+                        del self.ids[c]
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Ids of each text as the library gives them for the whole text, as bytes."""
-        split = [None if UNUSUAL.search(t) or any(s in t for s in self.special) else CHUNKS.findall(t) for t in texts]
-        fresh = list({c for s in split if s for c in s} - self.cache.keys())
-        if len(self.cache) + len(fresh) > self.room:
-            self.cache.clear()
-            fresh = list({c for s in split if s for c in s})
-        for at in range(0, len(fresh), 4096):
-            some = fresh[at : at + 4096]
-            for c, e in zip(some, self.lib.encode_batch_fast(some, add_special_tokens=False), strict=True):
-                self.cache[c] = self.pack(e.ids)
-        get = self.cache.__getitem__
-        return [
-            b"".join(map(get, s)) if s is not None else self.pack(self.lib.encode(t, add_special_tokens=False).ids)
-            for s, t in zip(split, texts, strict=True)
-        ]
+        get, out = self.ids.__getitem__, []
+        for t in texts:
+            if UNUSUAL.search(t) or any(s in t for s in self.special):
+                out.append(self.whole(t))
+            else:
+                self.make_room()
+                out.append(b"".join(map(get, CHUNKS.findall(t))))
+        return out
 
 
 _ENCODERS: dict[tuple[str, int], ChunkEncoder] = {}
@@ -111,7 +138,7 @@ def encoded_frames(docs: DataFrame, vocab: str, end_id: int = 0, width: int = 2)
     return map_texts(docs.select("doc_id", "text"), fn, "frame binary")
 
 
-def write_records(docs: DataFrame, path: str, vocab: str = "byte_bpe_50k.json", end_id: int = 0, shard_bytes: int = 24 << 20) -> None:
+def write_records(docs: DataFrame, path: str, vocab: str = "byte_bpe_50k.json", end_id: int = 0, shard_bytes: int = 16 << 20) -> None:
     """Write all documents, ascending by doc_id, as shards of about shard_bytes bytes of text each.
 
     Texts are dealt by ranges of doc_id and sorted inside them, before they are encoded, so ids are made once only.
