@@ -8,6 +8,7 @@ with an incompatible pair go through exact merging. Words repeat, so a bounded c
 
 from __future__ import annotations
 
+import gc
 import hashlib
 import json
 import re
@@ -146,10 +147,12 @@ class MergeTables:
 class WordCoder:
     """Encodes words of one vocabulary; keeps a bounded cache of words and of checked pairs."""
 
-    def __init__(self, tables: MergeTables, room: int = 400_000):
+    def __init__(self, tables: MergeTables, room: int = 300_000, lasting: int = 8):
         import regex
 
-        self.t, self.room = tables, room
+        # Nothing here makes cycles, and collections would walk the caches again and again.
+        gc.disable()
+        self.t, self.room, self.lasting = tables, room, lasting
         self.to_char = byte_chars()
         self.pieces = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|\p{L}+|\p{N}|[^\s\p{L}\p{N}]+")
         self.cache: dict[str, tuple[bytes, str]] = {}
@@ -170,7 +173,7 @@ class WordCoder:
         keys, back = np.unique(first * n + second, return_inverse=True)
         known = self.pair_ok
         fresh = np.array([k for k in keys.tolist() if k not in known], np.int64)
-        if len(known) > 4 * self.room:
+        if len(known) > 2 * self.room:
             known.clear()
             fresh = keys
         if len(fresh):
@@ -187,10 +190,12 @@ class WordCoder:
 
     def learn(self, chunks: set[str]) -> None:
         """Put chunks (texts without white space) in the cache: ids as bytes, and their decoding."""
+        if len(self.cache) + len(chunks) > self.room:
+            # Short chunks come again most; long ones make room.
+            self.cache = {c: v for c, v in self.cache.items() if len(c) <= self.lasting}
+            if len(self.cache) + len(chunks) > 2 * self.room:
+                self.cache = {}
         fresh = [c for c in chunks if c not in self.cache]
-        if len(self.cache) + len(fresh) > self.room:
-            self.cache.clear()
-            fresh = list(chunks)
         split = [self.words_of(c) for c in fresh]
         words = list({w for s in split for w in s})
         ids = dict(zip(words, self.encode_words(words), strict=True)) if words else {}
@@ -218,7 +223,7 @@ class WordCoder:
         for t in texts:
             segments = self.special.split(t) if self.special and "<|" in t else [t]
             parts.append([(s,) if i % 2 else self.chunks_of(s, library) for i, s in enumerate(segments)])
-        self.learn({c for p in parts for x in p if isinstance(x, list) for c in x})
+        self.learn(set().union(*(x for p in parts for x in p if isinstance(x, list))))
         out, cache = [], self.cache
         for p in parts:
             found = []
