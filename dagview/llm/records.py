@@ -68,13 +68,24 @@ class ChunkIds(dict):
     def __init__(self, model, code: str):
         super().__init__()
         self.tokenize, self.code = model.tokenize, code
+        self.points = {p: self.pack([t.id for t in model.tokenize(p)]) for p in ",."}
+
+    def pack(self, ids: list[int]) -> bytes:
+        return struct.pack(f"<{len(ids)}{self.code}", *ids)
 
     def __missing__(self, chunk: str) -> bytes:
-        if chunk.isascii() and chunk[1:].isalpha() and chunk[0] == " ":
-            ids = [t.id for t in self.tokenize("\u0120" + chunk[1:])]
-        else:
-            ids = [t.id for p in PIECES.findall(chunk) for t in self.tokenize(p.encode().decode("latin-1").translate(SPELLING))]
-        out = self[chunk] = struct.pack(f"<{len(ids)}{self.code}", *ids)
+        if chunk[0] == " " and chunk.isascii():
+            # A blank and letters are one piece, and a comma or full stop after them another.
+            point = self.points.get(chunk[-1])
+            word = chunk[1:] if point is None else chunk[1:-1]
+            if word.isalpha():
+                if point is None:
+                    out = self[chunk] = self.pack([t.id for t in self.tokenize("\u0120" + word)])
+                else:
+                    out = self[chunk] = self[" " + word] + point
+                return out
+        ids = [t.id for p in PIECES.findall(chunk) for t in self.tokenize(p.encode().decode("latin-1").translate(SPELLING))]
+        out = self[chunk] = self.pack(ids)
         return out
 
 
