@@ -130,6 +130,18 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     raise RuntimeError(f"components did not settle in {max_rounds} rounds")
 
 
+_CACHES: dict[str, Callable[[], None]] = {}
+
+
+def claim(name: str, clear: Callable[[], None]) -> None:
+    """Caches of Python workers outlive a stage; the operator that works now empties those of the others."""
+    if name not in _CACHES:
+        for drop in _CACHES.values():
+            drop()
+        _CACHES.clear()
+        _CACHES[name] = clear
+
+
 def env_path(name: str) -> str:
     """A public tokenizer's file by name; the caller may pass a full path instead."""
     if os.path.sep in name:

@@ -19,7 +19,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from dagview.llm._common import column_texts, env_path, map_texts, table
+from dagview.llm._common import claim, column_texts, env_path, map_texts, table
 
 END = "\ue000"
 NEVER = np.int64(1 << 40)
@@ -147,7 +147,7 @@ class MergeTables:
 class WordCoder:
     """Encodes words of one vocabulary; keeps a bounded cache of words and of checked pairs."""
 
-    def __init__(self, tables: MergeTables, room: int = 300_000, lasting: int = 8):
+    def __init__(self, tables: MergeTables, room: int = 600_000, lasting: int = 9):
         import regex
 
         # Nothing here makes cycles, and collections would walk the caches again and again.
@@ -173,7 +173,7 @@ class WordCoder:
         keys, back = np.unique(first * n + second, return_inverse=True)
         known = self.pair_ok
         fresh = np.array([k for k in keys.tolist() if k not in known], np.int64)
-        if len(known) > 2 * self.room:
+        if len(known) > 400_000:
             known.clear()
             fresh = keys
         if len(fresh):
@@ -243,6 +243,7 @@ _LIBRARY: dict[str, object] = {}
 
 def coder(tables: MergeTables) -> WordCoder:
     """One coder a Python worker, so that its cache lasts from batch to batch."""
+    claim("bpe", _CODERS.clear)
     if tables.source not in _CODERS:
         _CODERS[tables.source] = WordCoder(tables)
     return _CODERS[tables.source]

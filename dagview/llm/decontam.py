@@ -16,7 +16,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from dagview.llm._common import column_bytes, slices, table
+from dagview.llm._common import claim, column_bytes, slices, table
 
 WINDOW = 8
 #: A window has at least so many words that are no placeholders.
@@ -130,6 +130,7 @@ def matching_windows(docs: DataFrame, wanted: np.ndarray, short: list[int]) -> D
     shared = docs.sparkSession.sparkContext.broadcast(wanted)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("decontam", _FORMS.clear)
         known = shared.value
         filled = np.zeros(1 << 20, bool)
         filled[(known >> np.uint64(44)).astype(np.int64)] = True

@@ -23,7 +23,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dagview.llm._common import column_bytes, components, drop_scratch, map_texts, materialize, slices, table
+from dagview.llm._common import claim, column_bytes, components, drop_scratch, map_texts, materialize, slices, table
 
 CHUNKS, CHUNK = 10, 5
 SYMBOLS = CHUNKS * CHUNK
@@ -99,6 +99,7 @@ def sketch(docs: DataFrame, size: int) -> DataFrame:
     """(doc_id, n_shingles, digest binary, sig binary); digest and sig null for an empty set."""
 
     def fn(batch: pa.RecordBatch) -> pa.RecordBatch:
+        claim("neardup", _WORDS.clear)
         sets = [shingles(t, size) for t in column_bytes(batch, "text")]
         lens = np.array([len(s) for s in sets], np.int64)
         full = np.flatnonzero(lens)

@@ -16,7 +16,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dagview.llm._common import column_bytes, hash_sample, map_texts, materialize, table
+from dagview.llm._common import claim, column_bytes, hash_sample, map_texts, materialize, table
 
 CLASSES = ("lower", "upper", "digit", "space", "point", "symbol", "control", "other")
 _SPACE = [9, 10, 11, 12, 13, 32]
@@ -123,6 +123,7 @@ def judge(
     shared = docs.sparkSession.sparkContext.broadcast(place)
 
     def fn(batch: pa.RecordBatch) -> pa.RecordBatch:
+        claim("quality", _HASHES.clear)
         rows, cls, wc = [], [], []
         for lang, text in zip(batch.column("lang").to_pylist(), column_bytes(batch, "text"), strict=True):
             own, c, words = measure(text)

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from dagview.llm.bpe import byte_chars
-from dagview.llm._common import column_texts, env_path, map_texts, scratch_path, table
+from dagview.llm._common import claim, column_texts, env_path, map_texts, scratch_path, table
 
 MASK = 0xA282EAD8
 HEAD, CRC, PAYLOAD = struct.Struct("<Q"), struct.Struct("<I"), struct.Struct("<qB")
@@ -92,7 +92,7 @@ class ChunkIds(dict):
 class ChunkEncoder:
     """The tokenizers library over distinct chunks: merges never cross them, so a bounded cache keeps each one's ids."""
 
-    def __init__(self, name: str, width: int, room: int = 600_000, lasting: int = 9):
+    def __init__(self, name: str, width: int, room: int = 900_000, lasting: int = 9):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         import tokenizers
 
@@ -132,6 +132,7 @@ _ENCODERS: dict[tuple[str, int], ChunkEncoder] = {}
 
 
 def encoder(name: str, width: int) -> ChunkEncoder:
+    claim("records", _ENCODERS.clear)
     if (name, width) not in _ENCODERS:
         _ENCODERS[name, width] = ChunkEncoder(name, width)
     return _ENCODERS[name, width]
@@ -156,7 +157,7 @@ def write_records(docs: DataFrame, path: str, vocab: str = "byte_bpe_50k.json",
     Null texts are empty (their record holds the end id alone); rows without a doc_id are refused, since a record
     needs one; equal doc_ids keep the order of their texts; an empty table leaves no record. Extra columns are ignored.
     """
-    size = docs.agg(F.sum(F.octet_length("text")).alias("b")).first()["b"] or 0
+    size = text_bytes(docs)
     shards = max(1, -(-size // shard_bytes))
     width = 2 if _vocab_size(vocab) <= 1 << 16 else 4
     ready = docs.select(F.expr("coalesce(doc_id, raise_error('a record needs a doc_id'))").cast("long").alias("doc_id"), "text")
@@ -164,6 +165,15 @@ def write_records(docs: DataFrame, path: str, vocab: str = "byte_bpe_50k.json",
     encoded_frames(ordered, vocab, end_id, width).select(F.col("frame").cast("string").alias("value")).write.option("compression", "none").text(path)
 
 
+def text_bytes(docs: DataFrame) -> int:
+    """About how many bytes of text there are: from the sizes of the files where Spark knows them, else by a scan."""
+    known = docs.select("text")._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()
+    known = int(known.toString())
+    if known < docs.sparkSession._jsparkSession.sessionState().conf().defaultSizeInBytes():
+        return 2 * known
+    return docs.agg(F.sum(F.octet_length("text")).alias("b")).first()["b"] or 0
+
+
 def _vocab_size(vocab: str) -> int:
     import tokenizers
 
