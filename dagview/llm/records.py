@@ -168,7 +168,7 @@ def write_records(docs: DataFrame, path: str, vocab: str = "byte_bpe_50k.json",
 def text_bytes(docs: DataFrame) -> int:
     """About how many bytes of text there are: from the sizes of the files where Spark knows them, else by a scan."""
     known = docs.select("text")._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()
-    known = int(known.toString())
+    known = int(str(known))
     if known < docs.sparkSession._jsparkSession.sessionState().conf().defaultSizeInBytes():
         return 2 * known
     return docs.agg(F.sum(F.octet_length("text")).alias("b")).first()["b"] or 0
