@@ -70,6 +70,9 @@ def templates(store: ViewStore, dv: DataFrame, nodes: DataFrame) -> DataFrame:
                 known[f"{al}.{c}"] = F.col(f"{al}__{c}") if have is None else F.coalesce(F.col(f"{al}__{c}"), have)
         if wait:
             raise Rejected(f"edge view {a}-{b} doesn't keep the keys of {[n for _, n in wait]}")
+        for x, y in rule.eqs:
+            # Between stored values an equality holds or doesn't; unknown ones are left to the encoding.
+            bad = bad | F.coalesce(known[x] != known[y], F.lit(False))
         for al, name in rule.tables:
             base = store.base[name]
             cols = F.create_map(*[x for c in base.df.columns for x in (F.lit(c), known[f"{al}.{c}"].cast("string"))])
