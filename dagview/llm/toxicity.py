@@ -1,8 +1,8 @@
 """Toxicity by non-negative positive-unlabelled learning: numpy logistic classifiers on presence of words and word beginnings.
 
 Confirmed toxic documents are the positives, everything else is unlabelled. The risk of the negative class is estimated
-as unlabelled risk minus prior times positive risk and never let below zero: where a batch's estimate is negative, the
-step goes uphill on it instead. The class prior is the share of toxic ones among all labelled rows of the learning folds.
+as unlabelled risk minus prior times positive risk and never let below zero: where its estimate is negative, the
+step goes uphill on it instead; at the end the bias is set so that the unlabelled scores average to the prior. The prior is the share of toxic ones among all labelled rows of the learning folds.
 """
 
 from __future__ import annotations
@@ -61,31 +61,36 @@ class PuModel:
         return float(1 / (1 + np.exp(-np.clip(s, -30, 30))))
 
 
-def nnpu(xp: np.ndarray, xu: np.ndarray, prior: float, steps: int = 400, rate: float = 0.1, l2: float = 1e-4, seed: int = 7) -> tuple[np.ndarray, float]:
-    """Weights and bias that minimise the non-negative risk with the logistic loss, by Adam on mini-batches."""
-    rng = np.random.default_rng(seed)
+def nnpu(xp: np.ndarray, xu: np.ndarray, prior: float, steps: int = 800, rate: float = 0.1, l2: float = 1e-5) -> tuple[np.ndarray, float]:
+    """Weights and bias that minimise the non-negative risk with the logistic loss, by Adam on all rows of the sample."""
     d = xp.shape[1]
     theta, m, v = np.zeros(d + 1), np.zeros(d + 1), np.zeros(d + 1)
     theta[-1] = np.log(prior / (1 - prior))
 
-    def side(x: np.ndarray, y: int) -> tuple[float, np.ndarray]:
-        z = x @ theta[:-1] + theta[-1]
-        p = 1 / (1 + np.exp(-np.clip(z, -30, 30)))
-        g = p - (y > 0)
+    def side(x: np.ndarray, z: np.ndarray, y: int) -> tuple[float, np.ndarray]:
+        g = 1 / (1 + np.exp(-np.clip(z, -30, 30))) - (y > 0)
         return float(np.logaddexp(0, -y * z).mean()), np.append(x.T @ g, g.sum()) / len(x)
 
     for t in range(1, steps + 1):
-        p = xp[rng.integers(0, len(xp), min(256, len(xp)))]
-        u = xu[rng.integers(0, len(xu), min(1024, len(xu)))]
-        _, gp = side(p, 1)
-        rp, gn = side(p, -1)
-        ru, gu = side(u, -1)
+        zp, zu = xp @ theta[:-1] + theta[-1], xu @ theta[:-1] + theta[-1]
+        _, gp = side(xp, zp, 1)
+        rp, gn = side(xp, zp, -1)
+        ru, gu = side(xu, zu, -1)
         negative = ru - prior * rp
         grad = prior * gp + (gu - prior * gn) if negative >= 0 else -(gu - prior * gn)
         grad[:-1] += l2 * theta[:-1]
         m, v = 0.9 * m + 0.1 * grad, 0.999 * v + 0.001 * grad**2
         theta -= rate * (m / (1 - 0.9**t)) / (np.sqrt(v / (1 - 0.999**t)) + 1e-8)
-    return theta[:-1], float(theta[-1])
+    return theta[:-1], level(xu @ theta[:-1], prior)
+
+
+def level(z: np.ndarray, prior: float) -> float:
+    """The bias under which the unlabelled rows' mean score is the class prior."""
+    low, high = -30.0, 30.0
+    for _ in range(60):
+        mid = (low + high) / 2
+        low, high = (mid, high) if (1 / (1 + np.exp(-np.clip(z + mid, -30, 30)))).mean() < prior else (low, mid)
+    return (low + high) / 2
 
 
 def _key(feature: str) -> int:
