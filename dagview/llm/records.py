@@ -167,7 +167,7 @@ def write_records(docs: DataFrame, path: str, vocab: str = "byte_bpe_50k.json",
 
 def text_bytes(docs: DataFrame) -> int:
     """About how many bytes of text there are: from the sizes of the files where Spark knows them, else by a scan."""
-    known = docs.select("text")._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()
+    known = docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()
     # Plans whose size Spark doesn't know carry a share of its default, some exabytes.
     if (known := int(str(known))) < 1 << 50:
         return 2 * known
