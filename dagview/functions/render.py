@@ -6,9 +6,10 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import IntegerType, StringType, StructField, StructType
 
 
-@pandas_udf("string")
+@pandas_udf(StringType())
 def render_xml(label: pd.Series, text: pd.Series) -> pd.Series:
     """<label>text</label> with the text escaped; a null text gives an empty element."""
     safe = text.fillna("").str.replace("&", "&amp;").str.replace("<", "&lt;").str.replace(">", "&gt;")
@@ -21,7 +22,7 @@ def render_expr(label: str, col: str):
     return F.concat(F.lit(f"<{label}>"), safe, F.lit(f"</{label}>"))
 
 
-@udtf(returnType="position int, kind string, detail string")
+@udtf(returnType=StructType([StructField("position", IntegerType()), StructField("kind", StringType()), StructField("detail", StringType())]))
 class PathSteps:
     """SELECT * FROM dagview_steps('course[...]//student')"""
 

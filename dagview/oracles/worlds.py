@@ -64,5 +64,9 @@ E AS (SELECT 'db' AS pt, CAST(0 AS BIGINT) AS pk, 'order' AS ct, o_orderkey AS c
   UNION ALL SELECT 'order', o_orderkey, CASE o_orderstatus WHEN 'O' THEN 'open' WHEN 'F' THEN 'closed' ELSE 'pending' END, o_orderkey FROM orders WHERE o_orderstatus IN ('O', 'F', 'P')),
 N AS (SELECT 'db' AS t, CAST(0 AS BIGINT) AS k UNION SELECT ct, ck FROM E)
 """
-WORLDS = {"registrar": REGISTRAR, "order": ORDER, "geo": GEO, "supply": SUPPLY, "chat": CHAT, "status": STATUS}
-TEXTS = {"registrar": {"cno", "title", "ssn", "name"}, "order": {"c1", "c3", "c4"}, "geo": {"rname", "nname", "cname"}, "supply": {"sname", "pname"}, "chat": {"role", "words"}, "status": set()}
+VEC = """
+E AS (SELECT DISTINCT 'db' AS pt, CAST(0 AS BIGINT) AS pk, 'label' AS ct, CAST(label AS BIGINT) AS ck FROM embeddings UNION ALL SELECT 'label', CAST(label AS BIGINT), 'vec', vec_id FROM embeddings),
+N AS (SELECT 'db' AS t, CAST(0 AS BIGINT) AS k UNION SELECT ct, ck FROM E)
+"""
+WORLDS = {"vec": VEC, "registrar": REGISTRAR, "order": ORDER, "geo": GEO, "supply": SUPPLY, "chat": CHAT, "status": STATUS}
+TEXTS = {"vec": set(), "registrar": {"cno", "title", "ssn", "name"}, "order": {"c1", "c3", "c4"}, "geo": {"rname", "nname", "cname"}, "supply": {"sname", "pname"}, "chat": {"role", "words"}, "status": set()}

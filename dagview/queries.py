@@ -32,6 +32,7 @@ MAKE = {
     "supply": lambda s, d: (W.supply_view(), W.supply_base(s, d)),
     "status": lambda s, d: (W.status_view(), W.status_base(s, d)),
     "chat": lambda s, d: (W.chat_view(), W.chat_base(s, d)),
+    "vec": lambda s, d: (W.vec_view(), W.vec_base(s, d)),
 }
 
 
@@ -518,6 +519,65 @@ def batch_delete_dv(spark, d):
     return dv.select("update_id", F.col("ptype").alias("pt"), key(F.col("pid")).alias("pk"), F.col("ctype").alias("ct"), key(F.col("cid")).alias("ck"))
 
 
+INSERTS = {"w1_insert_dv": "//c[c1='159']/sub", "w2_insert_dv": "c[c1='159']/sub", "w3_insert_dv": "c[sub/c[c3='1'] and c4='1997']/sub"}
+for _n, _p in INSERTS.items():
+    QUERIES[_n] = lambda s, d, p=_p: edges_of(
+        store(s, d, "order"), plan_insert(store(s, d, "order"), parse_update(f"insert (c, c1={_top(s, d)}) into {p}"), reach(s, d, "order")).dv
+    )
+    _path = PathSql(_p, TEXTS["order"])
+    SQL[_n] = (
+        f"WITH RECURSIVE {WORLDS['order']}, {CLOSURE}, {_path.text()} SELECT DISTINCT t AS pt, k AS pk, 'c' AS ct, (SELECT max(c1) FROM CU) AS ck FROM {_path.ctx[-1]} "
+        "EXCEPT SELECT pt, pk, ct, ck FROM E"
+    )
+
+
+def _top(spark, d) -> int:
+    """The largest order: nothing follows it, so it can go under any other."""
+    return store(spark, d, "order").gen("c").agg(F.max("c1")).first()[0]
+
+
+@query("insert_conflicts", "SELECT * FROM (VALUES ('rejected')) v(status)")
+def insert_conflicts(spark, d):
+    s = store(spark, d, "registrar")
+    try:
+        plan_insert(s, parse_update("insert (course, cno=1783, title=other) into course[cno='11']/prereq"), reach(spark, d, "registrar"))
+        status = "accepted"
+    except Rejected:
+        status = "rejected"
+    return spark.createDataFrame([(status,)], "status string")
+
+
+@query("insert_unwanted", f"SELECT * FROM (VALUES ('course', 'dept', '{DEPT}')) v(tbl, col, val)")
+def insert_unwanted(spark, d):
+    """What must not be chosen: with the root's department the new course would show under the root."""
+    from dagview.relational.insertions import _merge, templates, unwanted
+
+    s, p = store(spark, d, "registrar"), _insert(spark, d)
+    nodes = s.nodes.unionByName(p.nodes, allowMissingColumns=True)
+    new = _merge(templates(s, p.dv, nodes).where("is_new").collect())
+    bad, _ = unwanted(s, new, nodes, s.edges.select(*EDGE).unionByName(p.dv.select(*EDGE)))
+    return spark.createDataFrame([(t, c, v) for conj in bad for t, _, c, v in conj], "tbl string, col string, val string").distinct()
+
+
+@query("delete_dr_single", "SELECT 'H' AS tbl, '159|' || (SELECT min(o_orderkey) FROM orders WHERE o_orderkey > 159 AND o_custkey = (SELECT o_custkey FROM orders WHERE o_orderkey = 159)) AS key")
+def delete_dr_single(spark, d):
+    s = store(spark, d, "order")
+    first = s.edges.where(f"ptype = 'sub' AND pid & {(1 << 56) - 1} = 159").orderBy("cid").limit(1)
+    return deletions.translate_deletes(s, first.withColumn("op", F.lit("delete"))).dr
+
+
+@query("delete_reachable_mode", SQL["delete_dr_priority"])
+def delete_reachable_mode(spark, d):
+    return deletions.translate_deletes(store(spark, d, "registrar"), delete_dv(spark, d, "registrar", DELETES["xdelete_dv"][1]), mode="reachable").dr
+
+
+@query("filter_bits", xpath_to_cte("//course[prereq/course and not(takenBy/student[ssn='622'])]", TEXTS["registrar"], WORLDS["registrar"]))
+def filter_bits(spark, d):
+    s = store(spark, d, "registrar")
+    path = "//course[prereq/course and not(takenBy/student[ssn='622'])]"
+    return nodes_of(s, X.evaluate(s, path, reach(spark, d, "registrar"), "levels", levels(spark, d, "registrar")).r)
+
+
 # maintenance
 AFTER = (
     "E2 AS (SELECT pt, pk, ct, ck FROM E EXCEPT SELECT pt, pk, ct, ck FROM {ep}), Live(t, k) AS (SELECT 'db', CAST(0 AS BIGINT) UNION SELECT e.ct, e.ck FROM Live l JOIN E2 e ON l.t = e.pt AND l.k = e.pk), "
@@ -605,6 +665,10 @@ def pipeline_report(spark, d):
     return spark.createDataFrame(rows, "update_text string, status string, reason string, side_effects int, ep int, dv int, dr int")
 
 
+QUERIES["garbage_nodes"], SQL["garbage_nodes"] = QUERIES["maint_delete_gc_removed"], SQL["maint_delete_gc_removed"]
+QUERIES["choice_status_edges"], SQL["choice_status_edges"] = QUERIES["status_edges"], SQL["status_edges"]
+
+
 @query("w6_subtree_sizes", sql_of("order", "SELECT uk AS k, count(*) AS n FROM R WHERE ut = 'c' AND dt = 'c' GROUP BY uk", closure=True))
 def w6_subtree_sizes(spark, d):
     s = store(spark, d, "order")

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import re
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -100,6 +101,11 @@ def plan_insert(store: ViewStore, dx: Update, reach: DataFrame | None = None, **
     """Edges of the inserted subtree and one from each target to its root, without those already stored."""
     res = evaluate(store, dx.steps, reach, **how)
     nodes, edges, root = pub.subtree(store, dx.etype, dict(dx.values))
+    given = {a: v for a, v in dx.values if v is not None and a in store.nodes.columns}
+    stored = store.nodes.join(root.select("node_id"), "node_id", "left_semi")
+    differs = [~F.col(a).cast("string").eqNullSafe(F.lit(str(v))) for a, v in given.items()]
+    if differs and not is_empty(stored.where(reduce(lambda x, y: x | y, differs))):
+        raise Rejected("the subtree's root is stored with other values")
     acyclic(store, root, res.r, reach)
     link = res.r.select(F.col("etype").alias("ptype"), F.col("node_id").alias("pid")).crossJoin(F.broadcast(root.select(F.col("etype").alias("ctype"), F.col("node_id").alias("cid"))))
     link = link.select(*EDGE, F.lit(None).cast("array<struct<tbl:string,key:string>>").alias("src"))
