@@ -57,7 +57,10 @@ def map_texts(
     if not isinstance(schema, str):
         assert isinstance(schema, StructType)
 
+    owner = fn.__module__.rpartition(".")[2]
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim(owner)
         for batch in batches:
             for piece in slices(batch):
                 out = fn(piece)
@@ -130,15 +133,18 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     raise RuntimeError(f"components did not settle in {max_rounds} rounds")
 
 
-_CACHES: dict[str, Callable[[], None]] = {}
+_CACHES: dict[str, Callable[[], None] | None] = {}
 
 
-def claim(name: str, clear: Callable[[], None]) -> None:
-    """Caches of Python workers outlive a stage; the operator that works now empties those of the others."""
+def claim(name: str, clear: Callable[[], None] | None = None) -> None:
+    """Caches of Python workers outlive a stage; the operator (module) that works now empties those of the others."""
     if name not in _CACHES:
         for drop in _CACHES.values():
-            drop()
+            if drop:
+                drop()
         _CACHES.clear()
+        _CACHES[name] = None
+    if clear:
         _CACHES[name] = clear
 
 

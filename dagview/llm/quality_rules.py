@@ -123,7 +123,7 @@ def judge(
     shared = docs.sparkSession.sparkContext.broadcast(place)
 
     def fn(batch: pa.RecordBatch) -> pa.RecordBatch:
-        claim("quality", _HASHES.clear)
+        claim("quality_rules", _HASHES.clear)
         rows, cls, wc = [], [], []
         for lang, text in zip(batch.column("lang").to_pylist(), column_bytes(batch, "text"), strict=True):
             own, c, words = measure(text)
