@@ -283,7 +283,8 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFr
     named = reps.select("digest", "rep", "n").join(comp, F.col("rep") == F.col("id"), "left")
     named = materialize(named.where("n > 1 OR component IS NOT NULL").select("digest", F.coalesce("component", "rep").alias("cls")), "nd-named")
     out = sketched.select("doc_id", "n_shingles", "digest").join(named, "digest", "left")
-    return out.select("doc_id", "n_shingles", F.coalesce("cls", "doc_id").alias("component_id")).withColumn(
+    component = F.when(F.col("doc_id").isNotNull(), F.coalesce("cls", "doc_id"))
+    return out.select("doc_id", "n_shingles", component.alias("component_id")).withColumn(
         "kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True))
     )
 

@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dagview.llm._common import column_texts, map_texts, materialize, table
+from dagview.llm._common import map_texts, materialize, table
 
 #: Patterns and limits that the result's definition fixes.
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.IGNORECASE | re.ASCII)
@@ -58,6 +58,10 @@ SPAN = "struct<kind:string,start:long,stop:long,hash:string>"
 _SPAN_TYPE = pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int64()), ("stop", pa.int64()), ("hash", pa.string())]))
 
 
+def _digest(value: str) -> str:
+    return hashlib.sha256(value.encode()).hexdigest()[:32]
+
+
 def scan(docs: DataFrame) -> DataFrame:
     """docs with `found`: the candidate spans of the whole text, values only as hashes. Other columns pass through."""
     from pyspark.sql.types import StructType
@@ -67,7 +71,7 @@ def scan(docs: DataFrame) -> DataFrame:
 
     def fn(batch: pa.RecordBatch) -> pa.RecordBatch:
         out = [
-            [{"kind": k, "start": a, "stop": b, "hash": hashlib.sha256(v.encode()).hexdigest()[:32]} for k, a, b, v in [*base_spans(t), *further_spans(t)]]
+            [{"kind": k, "start": a, "stop": b, "hash": _digest(v)} for k, a, b, v in [*base_spans(t), *further_spans(t)]]
             for t in (x or "" for x in batch.column(at).to_pylist())
         ]
         return pa.RecordBatch.from_arrays([*batch.columns, pa.array(out, _SPAN_TYPE)], [*batch.schema.names, "found"])
@@ -127,7 +131,8 @@ def report(docs: DataFrame, copied_owners: int = 3) -> DataFrame:
 def redact(docs: DataFrame, copied_owners: int = 3, mark: str = "<secret>") -> DataFrame:
     """docs with every owner-specific credential's value replaced by mark; copied examples and clean texts stay as they are.
 
-    Only documents that hold a candidate are shuffled; the others pass straight through.
+    Only documents that hold a candidate are shuffled; the others pass straight through. Rows may share a doc_id; rows
+    without one stay as they are, nothing being known of their owners' other copies by document. Null texts stay null.
     """
     found = scan(docs)
     slim = materialize(found.where(F.size("found") > 0).select("doc_id", "source", "lang", "found"), "secret-found")
@@ -138,12 +143,15 @@ def redact(docs: DataFrame, copied_owners: int = 3, mark: str = "<secret>") -> D
 
     def fn(batch: pa.RecordBatch) -> pa.RecordBatch:
         out = []
-        for text, live in zip(column_texts(batch, "text"), batch.column("live").to_pylist(), strict=True):
-            stop = len(text) + 1
+        for text, live in zip(batch.column("text").to_pylist(), batch.column("live").to_pylist(), strict=True):
+            stop = len(text or "") + 1
             for s in sorted(live or [], key=lambda s: -s["start"]):
                 if s["stop"] <= stop:
                     cut = text[s["start"] : s["stop"]]
                     value = m[2] if s["kind"] == "assign" and (m := ASSIGN.match(cut)) else cut
+                    if _digest(value) != s["hash"]:
+                        # Another row of the same doc_id has this span.
+                        continue
                     text = text[: s["stop"] - len(value)] + mark + text[s["stop"] :]
                     stop = s["start"]
             out.append(text)

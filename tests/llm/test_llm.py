@@ -350,3 +350,17 @@ def test_pipeline_equals_brute_force(spark):
     for name, stage in P.STAGES[:-1]:
         assert stage(spark, docs, SF).columns == docs.columns, name
     assert P.STAGES[1][1](spark, docs.limit(0), SF).count() == 0
+
+
+def test_pipeline_stages_on_odd_rows(spark):
+    """Nulls in every column, repeated rows, a shared doc_id and an empty text go through every stage."""
+    import corpus_pipeline as P
+
+    key = "token=" + "d3adb33f" * 4
+    good = "the cat sat on the mat and the dog ran to the house with all of the others in the rain " * 3
+    rows = [(None, good + key, "en", "s1", None), (None, None, None, None, None), (1, good + "one " + key, "en", None, 5), (1, good + "one " + key, "en", None, 5), (2, "", "en", "s1", 0), (3, " ".join(f"the word{i} and" for i in range(60)), None, "s2", 1)]
+    d = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").unionByName(table(spark, SF, "documents").select("doc_id", "text", "lang", "source", "n_chars").withColumn("doc_id", F.col("doc_id") + 1000))
+    for _, stage in P.STAGES:
+        d = stage(spark, d, SF)
+    got = {r["doc_id"] for r in d.collect()}
+    assert {None, 1, 3} <= got and 2 not in got
