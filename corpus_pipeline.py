@@ -17,8 +17,9 @@ COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    told = langid.identify_documents(docs).where("kept").select("doc_id", F.col("lang").alias("told"))
-    return docs.join(told, "doc_id").withColumn("lang", F.col("told")).select(*docs.columns)
+    """Rows that share a doc_id, or have none, share one verdict: they stay if one of them is kept."""
+    told = langid.identify_documents(docs).where("kept").select(F.col("doc_id").alias("id"), F.col("lang").alias("told")).dropDuplicates(["id"])
+    return docs.join(told, docs["doc_id"].eqNullSafe(told["id"])).withColumn("lang", F.col("told")).select(*docs.columns)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -27,8 +28,9 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    leaks = materialize(decontam.contaminated(docs, table(spark, sf_dir, "benchmark")).select("doc_id").distinct(), "leaks")
-    return docs.join(leaks, "doc_id", "left_anti").select(*docs.columns)
+    """Rows that share a doc_id, or have none, share one verdict: they go if one of them leaks."""
+    leaks = materialize(decontam.contaminated(docs, table(spark, sf_dir, "benchmark")).select(F.col("doc_id").alias("id")).distinct(), "leaks")
+    return docs.join(leaks, docs["doc_id"].eqNullSafe(leaks["id"]), "left_anti").select(*docs.columns)
 
 
 def mask_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
