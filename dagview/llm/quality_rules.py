@@ -1,8 +1,7 @@
 """Rule-based quality: line and word repetition counts, and the divergence of a document from its language's references.
 
 References are counted over all documents of a declared language: shares of character classes, and of that language's
-common words against everything else (which words count as common is read off a bounded sample; their counts cover
-the whole table). A document is judged by Jensen-Shannon distances to them, if it is long enough to be judged.
+most frequent words against everything else. A document is judged by Jensen-Shannon distances to them, if it is long enough to be judged.
 """
 
 from __future__ import annotations
@@ -13,10 +12,10 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from dagview.llm._common import claim, column_bytes, hash_sample, map_texts, materialize, table
+from dagview.llm._common import claim, column_bytes, map_texts, materialize, slices, table
 
 CLASSES = ("lower", "upper", "digit", "space", "point", "symbol", "control", "other")
 _SPACE = [9, 10, 11, 12, 13, 32]
@@ -74,24 +73,35 @@ def measure(text: bytes) -> tuple[list[int], np.ndarray, list[bytes]]:
     return own, cls, words
 
 
-def common_words(docs: DataFrame, per_lang: int, sample: int) -> dict[str, list[bytes]]:
-    """The most frequent words of each language in a sample of at most `sample` documents."""
+def common_words(docs: DataFrame, per_lang: int, room: int = 1 << 18) -> dict[str, list[bytes]]:
+    """The per_lang most frequent words of every language, counted over all rows; a worker holds at most about `room` counts at once.
+
+    per_lang words of each declared language reach the driver, whatever the number of rows.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: dict[str, Counter] = {}
+
+        def drain() -> Iterator[pa.RecordBatch]:
+            for g, c in seen.items():
+                if c:
+                    yield pa.RecordBatch.from_arrays([pa.array([g] * len(c)), pa.array(list(c), pa.binary()), pa.array(list(c.values()), pa.int64())], ["lang", "word", "n"])
+            seen.clear()
+
         for b in batches:
-            for lang, text in zip(b.column("lang").to_pylist(), column_bytes(b, "text"), strict=True):
-                seen.setdefault(lang or "", Counter()).update(text.lower().split())
-        rows = [(g, w, n) for g, c in seen.items() for w, n in c.most_common(20 * per_lang)]
-        if rows:
-            g, w, n = zip(*rows, strict=True)
-            yield pa.RecordBatch.from_arrays([pa.array(g), pa.array(w, pa.binary()), pa.array(n)], ["lang", "word", "n"])
+            for piece in slices(b):
+                for lang, text in zip(piece.column("lang").to_pylist(), column_bytes(piece, "text"), strict=True):
+                    seen.setdefault(lang or "", Counter()).update(text.lower().split())
+                if sum(map(len, seen.values())) > room:
+                    yield from drain()
+        yield from drain()
 
-    ids = hash_sample(docs.select("doc_id"), "doc_id", sample)
-    drawn = docs.join(F.broadcast(ids), "doc_id", "left_semi").select("lang", "text")
-    counted = drawn.mapInArrow(run, "lang string, word binary, n long").groupBy("lang", "word").agg(F.sum("n").alias("n"))
-    top = counted.groupBy("lang").agg(F.slice(F.sort_array(F.collect_list(F.struct("n", "word")), False), 1, per_lang).alias("top"))
-    return {r["lang"]: [bytes(x["word"]) for x in r["top"]] for r in top.collect()}
+    counted = docs.select("lang", "text").mapInArrow(run, "lang string, word binary, n long").groupBy("lang", "word").agg(F.sum("n").alias("n"))
+    rank = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), F.desc("word")))
+    top: dict[str, list[tuple[int, bytes]]] = {}
+    for r in counted.withColumn("r", rank).where(F.col("r") <= per_lang).collect():
+        top.setdefault(r["lang"], []).append((r["r"], bytes(r["word"])))
+    return {g: [w for _, w in sorted(ws)] for g, ws in top.items()}
 
 
 def distance(p: np.ndarray, q: np.ndarray) -> float:
@@ -109,16 +119,16 @@ def distance(p: np.ndarray, q: np.ndarray) -> float:
 
 
 def judge(
-    docs: DataFrame, per_lang: int = 100, sample: int = 4000, min_words: int = 50, min_chars: int = 200, max_class: float = 0.28, max_word: float = 0.5
+    docs: DataFrame, per_lang: int = 100, min_words: int = 50, min_chars: int = 200, max_class: float = 0.28, max_word: float = 0.5
 ) -> DataFrame:
     """One row per document: its counts, base_failed, both distances, kept.
 
     Null and empty texts have no words and fail the base rules; texts below min_words or min_chars are kept if they
-    pass those; a null language has a reference of its own. Repeated rows count as often as they come; an empty table
+    pass those; every declared language has a reference of its own, and so has a null one. Repeated rows count as often as they come; an empty table
     gives an empty result; extra columns are ignored.
     """
     docs = docs.select("doc_id", "text", F.coalesce("lang", F.lit("")).alias("lang"))
-    vocab = common_words(docs, per_lang, sample)
+    vocab = common_words(docs, per_lang)
     place = {g: {w: i for i, w in enumerate(ws)} for g, ws in vocab.items()}
     shared = docs.sparkSession.sparkContext.broadcast(place)
 
@@ -155,18 +165,16 @@ def judge(
 
     sums = measured.select("lang", "classes", "common").mapInArrow(total, "lang string, i int, n long").groupBy("lang", "i").agg(F.sum("n").alias("n"))
     refs: dict[str, np.ndarray] = {}
-    for r in sums.where(F.col("lang").isin([*vocab])).collect():
+    for r in sums.collect():
         refs.setdefault(r["lang"], np.zeros(8 + per_lang + 1))[r["i"]] = r["n"]
-    everywhere = sum(refs.values()) if refs else np.zeros(8 + per_lang + 1)
-    ref = docs.sparkSession.sparkContext.broadcast((refs, everywhere))
+    ref = docs.sparkSession.sparkContext.broadcast(refs)
 
     def score(batch: pa.RecordBatch) -> pa.RecordBatch:
-        known, whole = ref.value
         dc, dw = [], []
         for g, c, w in zip(batch.column("lang").to_pylist(), batch.column("classes").to_pylist(), batch.column("common").to_pylist(), strict=True):
-            r = known.get(g, whole)
+            r = ref.value[g]
             dc.append(distance(np.array(c, float), r[:8]))
-            dw.append(distance(np.frombuffer(w, np.int32).astype(float), r[8:]) if g in known else 0.0)
+            dw.append(distance(np.frombuffer(w, np.int32).astype(float), r[8:]))
         keep = batch.schema.names[:7]
         return pa.RecordBatch.from_arrays([*[batch.column(x) for x in keep], pa.array(dc), pa.array(dw)], [*keep, "class_distance", "word_distance"])
 

@@ -207,6 +207,20 @@ def test_quality_counts_equal_brute_force(spark, docs, odd, empty, texts):
     assert good.where("NOT kept").count() <= 0.02 * good.count()
 
 
+def test_a_rare_language_has_its_own_reference_at_every_size(spark):
+    plain = " ".join(f"word{i}" for i in range(60))
+    rare = " ".join(f"ord{i}" for i in range(60))
+    junk = " ".join(f"zq{i}x" for i in range(60))
+    many = spark.range(12000).select(F.col("id").alias("doc_id"), F.lit(plain).alias("text"), F.lit("en").alias("lang"))
+    few = spark.createDataFrame([(20000 + i, rare, "xx") for i in range(4)] + [(30000, junk, "xx")], "doc_id long, text string, lang string")
+    got = {r["doc_id"]: r for r in quality_rules.judge(many.unionByName(few)).where("doc_id >= 20000").collect()}
+    assert all(got[20000 + i]["kept"] for i in range(4))
+    assert got[30000]["word_distance"] > 0.5 and not got[30000]["kept"]
+    docs = few.unionByName(spark.createDataFrame([(1, "b a b", "en"), (2, "c B", "en"), (None, "a a a", "en")], few.schema))
+    words = quality_rules.common_words(docs, 2, room=1)
+    assert words["en"] == [b"a", b"b"] and len(words["xx"]) == 2
+
+
 # op7
 def test_languages(spark, docs, odd, empty):
     got = langid.identify_documents(docs).join(docs.select("doc_id", F.col("lang").alias("want")), "doc_id")
