@@ -1,6 +1,6 @@
 """Language identification by Bayesian evidence fusion.
 
-Text likelihoods come from byte trigrams (hashed to a fixed table, trained on a bounded sample of rows with a declared
+Text likelihoods come from byte trigrams (hashed to a fixed table, trained on a bounded sample of rows of each declared
 language). The other evidence is counted over all rows from the text posteriors: how often each declared language and
 each address suffix comes with each language, and each host's languages, smoothed towards its suffix and that towards
 the whole corpus.
@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dagview.llm._common import column_bytes, hash_sample, map_texts, materialize, table
+from dagview.llm._common import column_bytes, map_texts, materialize, table
 
 TABLE_BITS = 16
 #: Trigrams overlap, so a text counts as at most so many independent ones, each for a part of itself.
@@ -44,33 +44,54 @@ class TextModel:
         return self.weights[codes].mean(0) * min(len(codes), MOST) * PART, len(codes)
 
 
-def fit(docs: DataFrame, sample: int = 4000, least: int = 10, most: int = 100) -> TextModel:
-    """Train on at most `sample` rows with a declared language; languages declared by fewer than `least` are left out."""
-    declared = docs.where(F.col("declared") != "").select("id", "declared")
-    ids = hash_sample(declared.select("id"), "id", sample)
-    drawn = docs.join(F.broadcast(ids), "id", "left_semi").where(F.col("declared") != "").select("declared", "text")
+def _train(declared: DataFrame, place: dict[str, int], shares: dict[str, int]) -> tuple[np.ndarray, np.ndarray]:
+    """(trigram counts, rows) by language, over the rows whose hash is below their language's share of 2^30."""
+    spark = declared.sparkSession
+    limits = spark.createDataFrame([(g, place[g], n) for g, n in shares.items()], "declared string, at int, share long")
+    part = F.pmod(F.xxhash64(F.col("id").cast("string"), "text", F.lit("fit")), F.lit(1 << 30))
+    drawn = declared.join(F.broadcast(limits), "declared").where(part < F.col("share")).select("at", "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sums: dict[str, np.ndarray] = {}
-        rows: dict[str, int] = {}
+        sums: dict[int, np.ndarray] = {}
+        rows: dict[int, int] = {}
         for b in batches:
-            for g, t in zip(b.column("declared").to_pylist(), column_bytes(b, "text"), strict=True):
+            for g, t in zip(b.column("at").to_pylist(), column_bytes(b, "text"), strict=True):
                 v = sums.setdefault(g, np.zeros(1 << TABLE_BITS, np.int64))
                 v += np.bincount(trigrams(t), minlength=len(v))
                 rows[g] = rows.get(g, 0) + 1
         for g, v in sums.items():
-            at = np.flatnonzero(v)
+            at = np.flatnonzero(v).astype(np.int32)
             n = np.append(v[at], rows[g])
-            yield pa.RecordBatch.from_arrays([pa.array([g] * len(n)), pa.array(np.append(at, -1)), pa.array(n)], ["lang", "i", "n"])
-
-    total = drawn.mapInArrow(run, "lang string, i long, n long").groupBy("lang", "i").agg(F.sum("n").alias("n")).toPandas()
-    rows = total[total["i"] < 0].sort_values(["n", "lang"], ascending=[False, True])
-    langs = sorted(rows[rows["n"] >= least]["lang"].head(most))
-    counts = np.full((1 << TABLE_BITS, len(langs)), 0.05)
-    for j, g in enumerate(langs):
-        own = total[(total["lang"] == g) & (total["i"] >= 0)]
-        counts[own["i"].to_numpy(), j] += own["n"].to_numpy()
-    return TextModel(langs, np.log(counts / counts.sum(0)).astype(np.float32))
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(n), g, np.int32)), pa.array(np.append(at, np.int32(-1))), pa.array(n)], ["lang", "i", "n"])
+
+    total = drawn.mapInArrow(run, "lang int, i int, n long").groupBy("lang", "i").agg(F.sum("n").alias("n")).toArrow()
+    g, i, n = (total.column(c).to_numpy() for c in ("lang", "i", "n"))
+    counts, rows = np.zeros((1 << TABLE_BITS, len(place)), np.float32), np.zeros(len(place), np.int64)
+    counts[i[i >= 0], g[i >= 0]] = n[i >= 0]
+    rows[g[i < 0]] = n[i < 0]
+    return counts, rows
+
+
+def fit(docs: DataFrame, sample: int = 4000, least: int = 10) -> TextModel:
+    """Train on about `sample` rows of each language; languages declared by fewer than `least` of all rows are left out.
+
+    The model takes 256 KB a language in the driver and each worker, whatever the number of rows.
+    """
+    declared = docs.where(F.col("declared") != "").select("id", "declared", "text")
+    known = {r["declared"]: r["count"] for r in declared.groupBy("declared").count().where(F.col("count") >= least).collect()}
+    langs = sorted(known)
+    if not langs:
+        return TextModel([], np.zeros((1 << TABLE_BITS, 0), np.float32))
+    place = {g: j for j, g in enumerate(langs)}
+    counts, rows = _train(declared, place, {g: (1 << 30) if n <= sample else max(1, (sample << 30) // n) for g, n in known.items()})
+    # Copies of one row share its hash and may all have stayed out; such a language is trained on all its rows.
+    if scarce := [g for g in langs if rows[place[g]] < min(known[g], sample) // 2]:
+        again, _ = _train(declared, place, dict.fromkeys(scarce, 1 << 30))
+        at = [place[g] for g in scarce]
+        counts[:, at] = again[:, at]
+    counts += np.float32(0.05)
+    counts /= counts.sum(0, dtype=np.float64).astype(np.float32)
+    return TextModel(langs, np.log(counts, out=counts))
 
 
 def softmax(x: np.ndarray) -> np.ndarray:

@@ -232,6 +232,20 @@ def test_languages(spark, docs, odd, empty):
     assert langid.identify_pages(pages).where("kept").count() == pages.count()
 
 
+def test_a_rare_language_is_learnt_at_every_size(spark):
+    common = spark.range(30000).select(F.col("id"), F.lit("the cat sat on the mat and the dog ran home").alias("text"), F.lit("en").alias("lang"))
+    rare = spark.range(40000, 40012).select(F.col("id"), F.lit("zażółć gęślą jaźń już dziś wieczorem pójdziemy").alias("text"), F.lit("pl").alias("lang"))
+    few = spark.range(50000, 50009).select(F.col("id"), F.lit("xyzzy plugh").alias("text"), F.lit("qq").alias("lang"))
+    d = common.unionByName(rare).unionByName(few)
+    got = langid.identify(d, "id", F.col("text"), F.col("lang"), F.lit("com"), F.lit("host")).where("id >= 40000").collect()
+    assert all(r["lang"] == "pl" and r["kept"] for r in got if r["id"] < 50000) and not any(r["lang"] == "qq" for r in got)
+    same = spark.range(5000).select(F.lit(None).cast("long").alias("id"), F.lit("zażółć gęślą jaźń").alias("text"), F.lit("pl").alias("declared"))
+    many = spark.range(120).select(F.col("id"), F.lit("some text").alias("text"), F.concat(F.lit("l"), F.chr(97 + F.col("id") % 12), F.chr(97 + F.col("id") % 10)).alias("declared"))
+    assert langid.fit(same.unionByName(many), least=2).langs[-1] == "pl"
+    lots = spark.range(1500).select("id", F.lit("some text").alias("text"), F.concat(F.lit("l"), F.chr(97 + F.col("id") % 10), F.chr(97 + F.floor(F.col("id") / 10) % 15)).alias("declared"))
+    assert len(langid.fit(lots).langs) == 150
+
+
 # op8
 def test_records_round_trip(spark, docs, odd, empty, texts):
     lib = library("byte_bpe_50k.json")
