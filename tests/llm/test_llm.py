@@ -296,6 +296,20 @@ def test_leaks_and_reparameterised_questions(spark, docs, odd, empty):
     assert decontam.contaminated(odd, items).count() == 0
 
 
+def test_items_dense_in_numbers_and_names_are_found(spark):
+    dense = "On 3 May 2019 Anna Smith paid Bob Jones 40 dollars for 12 books"
+    other = "On 5 June 2021 Mary Brown paid Tom Lee 30 dollars for 7 books"
+    # Twenty words; only windows about their literal words are rich in them.
+    twenty = "we then saw how Anna 1 2 3 Bob 4 5 6 Carl 7 8 9 walked home at last"
+    numbers = "1 22 333 4 55 666 7 88 999 10 20 30 40 50"
+    items = spark.createDataFrame([(1, dense), (2, twenty), (3, numbers)], "item_id long, text string")
+    pad = "and then nothing else of note was ever said about it by anyone at all."
+    cases = {1: dense, 2: other, 3: other.replace("30 dollars for 7", "30 dollars for 30"), 4: twenty, 5: numbers, 6: "5 6 7 8 9 10 11 12 13 14 15 16 17 18", 7: "seen by Anna Smith and Bob Jones 40 times"}
+    d = spark.createDataFrame([(i, f"{pad} {t} {pad}") for i, t in cases.items()], "doc_id long, text string")
+    got = {(r["doc_id"], r["item_id"]): (r["kind"], r["n_words"]) for r in decontam.contaminated(d, items).collect()}
+    assert got == {(1, 1): ("verbatim", 14), (2, 1): ("reparameterised", 14), (3, 1): ("reparameterised", 14), (4, 2): ("verbatim", 20), (5, 3): ("verbatim", 14)}
+
+
 def test_all_planted_passages_are_found(spark):
     d = "/root/testdata/sf0.01"
     docs, items = table(spark, d, "documents"), table(spark, d, "benchmark")
