@@ -22,16 +22,18 @@ from dagview.llm._common import map_texts, table
 
 ROUNDS = 8
 KINDS = ("email", "iban", "card", "ip", "phone", "ssn", "date")
-PATTERN = re.compile(
-    r"(?P<email>(?<![\w.+-])[A-Za-z0-9][\w.+-]*@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.[A-Za-z]{2,}(?![\w-]))"
-    r"|(?P<iban>(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9]))"
-    r"|(?P<card>(?<![A-Za-z0-9.])[0-9](?:[ -]?[0-9]){12,18}(?![A-Za-z0-9]))"
-    r"|(?P<date>(?<![A-Za-z0-9./-])(?:[0-9]{4}-[0-9]{2}-[0-9]{2}|[0-9]{1,2}[./][0-9]{1,2}[./][0-9]{4})(?![0-9/-]|\.[0-9]))"
-    r"|(?P<ip>(?<![A-Za-z0-9.])[0-9]{1,3}(?:\.[0-9]{1,3}){3}(?![A-Za-z0-9]|\.[0-9]))"
-    r"|(?P<ssn>(?<![A-Za-z0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-]))"
-    r"|(?P<phone>(?<![A-Za-z0-9])(?:\+[0-9]{1,3}[ .-]?)?(?:\([0-9]{2,4}\)[ .-]?|[0-9]{2,4}[ .-])?[0-9]{3}[ .-][0-9]{4}(?![A-Za-z0-9-]))",
-    re.ASCII,
-)
+#: Tried in this order; a card goes last, as its digits may run over values that stand side by side.
+FORMS = {
+    "email": r"(?<![\w.+-])[A-Za-z0-9][\w.+-]*@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.[A-Za-z]{2,}(?![\w-])",
+    "iban": r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])",
+    "date": r"(?<![A-Za-z0-9./-])(?:[0-9]{4}-[0-9]{2}-[0-9]{2}|[0-9]{1,2}[./][0-9]{1,2}[./][0-9]{4})(?![0-9/-]|\.[0-9])",
+    "ip": r"(?<![A-Za-z0-9.])[0-9]{1,3}(?:\.[0-9]{1,3}){3}(?![A-Za-z0-9]|\.[0-9])",
+    "ssn": r"(?<![A-Za-z0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])",
+    "phone": r"(?<![A-Za-z0-9])(?:\+[0-9]{1,3}[ .-]?)?(?:\([0-9]{2,4}\)[ .-]?|[0-9]{2,4}[ .-])?[0-9]{3}[ .-][0-9]{4}(?![A-Za-z0-9-])",
+    "card": r"(?<![A-Za-z0-9.])[0-9](?:[ -]?[0-9]){12,18}(?![A-Za-z0-9])",
+}
+ONE = {k: re.compile(p, re.ASCII) for k, p in FORMS.items()}
+PATTERN = re.compile("|".join(f"(?P<{k}>{p})" for k, p in FORMS.items()), re.ASCII)
 _SIGNS = re.compile("[0-9@]")
 
 
@@ -117,11 +119,19 @@ class Pseudonyms:
         return ".".join([self._mixed("email", local, back) + "@" + self._mixed("host", ".".join(labels[:-2]), back), *labels[-2:]]) if len(labels) > 2 else self._mixed("email", local, back) + "@" + domain
 
     def card(self, s: str, back: bool) -> str | None:
+        """The Luhn sum one place further left stays too: a run of digits that is no card is none with the pseudonym in it."""
         d = re.sub("[ -]", "", s)
         if not 13 <= len(d) <= 19 or luhn_sum(d):
             return None
+        further = luhn_sum(d + "0")
+        d = self._walk(d, back)
+        while luhn_sum(d + "0") != further:
+            d = self._walk(d, back)
+        return self._refill(s, d)
+
+    def _walk(self, d: str, back: bool) -> str:
         body = self.digits("card", d[:-1], back)
-        return self._refill(s, body + luhn_digit(body))
+        return body + luhn_digit(body)
 
     def iban(self, s: str, back: bool) -> str | None:
         if not iban_ok(s):
@@ -186,19 +196,45 @@ class Pseudonyms:
             self.made[at] = make(value, back)
         return self.made[at]
 
+    def _inside(self, text: str, at: int, back: bool) -> bool:
+        """Whether a value that is neither card nor IBAN starts at a place."""
+        return any((m := ONE[k].match(text, at)) and self.of(k, m[0], back) is not None for k in ("email", "date", "ip", "ssn", "phone"))
+
+    def read(self, text: str, start: int, back: bool) -> tuple[str, int, str] | None:
+        """(kind, end, pseudonym) of the first reading at a place that passes its check; cards and IBANs get shorter blank by blank."""
+        for kind, form in ONE.items():
+            m = form.match(text, start)
+            if not m:
+                continue
+            ends = [m.end()]
+            if kind in ("card", "iban"):
+                gaps = [i for i in range(start, m.end()) if text[i] in " -"]
+                stop = next((i for i in gaps if self._inside(text, i + 1, back)), m.end()) if kind == "card" else m.end()
+                ends = [i for i in [m.end(), *reversed(gaps)] if i <= stop]
+            for end in ends:
+                v = form.fullmatch(text, start, end)
+                new = self.of(kind, v[0], back) if v else None
+                if new is not None:
+                    return kind, end, new
+        return None
+
     def rewrite(self, text: str, back: bool = False) -> tuple[str, dict[str, int], list[str]]:
         """(text with pseudonyms, count by kind, "kind:start:end" of the original spans)."""
         counts, spans = dict.fromkeys(KINDS, 0), []
         if not _SIGNS.search(text):
             return text, counts, spans
-        out, at = [], 0
-        for m in PATTERN.finditer(text):
-            new = self.of(m.lastgroup, m[0], back)
-            if new is not None:
-                out += [text[at : m.start()], new]
-                at = m.end()
-                counts[m.lastgroup] += 1
-                spans.append(f"{m.lastgroup}:{m.start()}:{m.end()}")
+        out, at, place = [], 0, 0
+        while m := PATTERN.search(text, place):
+            start = m.start()
+            got = self.read(text, start, back)
+            if got is None:
+                place = start + 1
+                continue
+            kind, end, new = got
+            out += [text[at:start], new]
+            at = place = end
+            counts[kind] += 1
+            spans.append(f"{kind}:{start}:{end}")
         return "".join([*out, text[at:]]), counts, spans
 
 
@@ -215,7 +251,9 @@ def pseudonymise(docs: DataFrame, key: str, back: bool = False) -> DataFrame:
     """doc_id, text (with pseudonyms), changed, n_private, one count for each kind, spans (of the values in the original).
 
     Null texts stay null and unchanged, empty ones empty; equal rows give equal rows; an empty table gives an empty
-    result; extra columns are ignored. `back` undoes an earlier run under the same key. No shuffle.
+    result; extra columns are ignored. `back` undoes an earlier run under the same key. No shuffle. Where a candidate fails
+    its check, the other kinds and shorter cards and IBANs are tried at its start, then one place further on. `back` may
+    misread an IBAN with blanks before further groups of capitals or digits, once in 97 such places.
     """
 
     def fn(batch: pa.RecordBatch) -> pa.RecordBatch:

@@ -72,6 +72,30 @@ def test_pseudonyms_are_valid_linked_and_reversible(spark, docs, odd, empty):
     assert pii.pseudonymise(odd, "k").count() == len(ODD) and pii.pseudonymise(empty, "k").count() == 0
 
 
+def test_values_side_by_side_each_get_their_pseudonym():
+    p, card, iban = pii.Pseudonyms("key"), "4539578763621486", "DE89 3704 0044 0532 0130 00"
+    one = lambda s: p.rewrite(s)[0]
+    days = [str(dt.date(2020, 1, 1) + dt.timedelta(i)) for i in range(40)]
+    pairs = [(a, b, "date") for a, b in zip(days, days[1:], strict=False)]
+    pairs += [(f"123-45-{6700 + i}", f"587-65-{4300 + i}", "ssn") for i in range(40)]
+    pairs += [(f"555{g}123{g}{4500 + i}", f"555{g}124{g}{4600 + i}", "phone") for i in range(40) for g in "- "]
+    for a, b, kind in pairs:
+        text = f"on {a} {b} and 7 {a}"
+        new, n, _ = p.rewrite(text)
+        assert n[kind] == 3 == sum(n.values()) and new == f"on {one(a)} {one(b)} and 7 {one(a)}", text
+        assert p.rewrite(new, back=True)[0] == text
+    new_iban = one(iban)
+    assert new_iban != iban
+    for other in [*map(str, range(100, 140)), "555-1234", "10.0.0.1", "2020-01-01"]:
+        text = f"{card} {other}"
+        new, n, _ = p.rewrite(text)
+        assert n["card"] == 1 or pii.luhn_sum(re.sub("[ -]", "", text)[:19]) == 0
+        assert p.rewrite(new, back=True)[0] == text
+    assert p.rewrite(f"{card} 555-1234")[0] == f"{one(card)} {one('555-1234')}"
+    assert p.rewrite(f"12 {card}")[0] == f"12 {one(card)}"
+    assert p.rewrite(f"{iban} 2020")[0] == f"{new_iban} 2020"
+
+
 @given(st.integers(2, 10**9), st.integers(0, 10**9))
 @settings(max_examples=60, deadline=None)
 def test_feistel_inverts(size, x):
