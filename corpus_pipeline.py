@@ -2,7 +2,7 @@
 
 Language ID rejects documents and corrects `lang`; of each group of near duplicates (five-word shingles, similarity of
 0.8 or more) the smallest doc_id stays; documents with benchmark passages go; owner-specific credentials are masked;
-the last stage adds token counts and digests to what is left.
+the last stage adds token ids, counts and digests to what is left. Verdicts are given row by row, whatever the doc_ids.
 """
 
 from __future__ import annotations
@@ -11,26 +11,31 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from dagview.llm import bpe, decontam, langid, neardup, secrets
-from dagview.llm._common import materialize, table
+from dagview.llm._common import materialize, table, with_row_key
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rows that share a doc_id, or have none, share one verdict: they stay if one of them is kept."""
-    told = langid.identify_documents(docs).where("kept").select(F.col("doc_id").alias("id"), F.col("lang").alias("told")).dropDuplicates(["id"])
-    return docs.join(told, docs["doc_id"].eqNullSafe(told["id"])).withColumn("lang", F.col("told")).select(*docs.columns)
+    """Every row has its own verdict, also where doc_ids are missing or repeated."""
+    rows, key = with_row_key(docs)
+    told = langid.identify_documents(rows, key).where("kept").select(F.col(key).alias("id"), F.col("lang").alias("told"))
+    return rows.join(told, rows[key] == told["id"]).withColumn("lang", F.col("told")).select(*docs.columns)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    gone = neardup.near_duplicates(docs, size=5, percent=80).where("NOT kept").select("doc_id")
-    return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    """One row of each group stays: the one with the smallest doc_id, rows without one last."""
+    rows, key = with_row_key(docs)
+    gone = neardup.grouped(rows, key, size=5, percent=80).where("NOT kept").select(key)
+    return rows.join(gone, key, "left_anti").select(*docs.columns)
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rows that share a doc_id, or have none, share one verdict: they go if one of them leaks."""
-    leaks = materialize(decontam.contaminated(docs, table(spark, sf_dir, "benchmark")).select(F.col("doc_id").alias("id")).distinct(), "leaks")
-    return docs.join(leaks, docs["doc_id"].eqNullSafe(leaks["id"]), "left_anti").select(*docs.columns)
+    """Rows that leak go, and no other row with them."""
+    rows, key = with_row_key(docs)
+    leaks = decontam.contaminated(rows.select(F.col(key).alias("doc_id"), "text"), table(spark, sf_dir, "benchmark"))
+    leaks = materialize(leaks.select(F.col("doc_id").alias(key)).distinct(), "leaks")
+    return rows.join(leaks, key, "left_anti").select(*docs.columns)
 
 
 def mask_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -39,7 +44,8 @@ def mask_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return bpe.digests(docs)
+    """The training rows: the columns of documents, the token ids, and the digests that tell whether these are right."""
+    return bpe.encoded(docs)
 
 
 STAGES = [

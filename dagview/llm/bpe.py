@@ -221,7 +221,7 @@ class WordCoder:
     def encode_texts(self, texts: list[str], library) -> list[tuple[bytes, str]]:
         parts = []
         for t in texts:
-            segments = self.special.split(t) if self.special and "<|" in t else [t]
+            segments = self.special.split(t) if self.special and any(x in t for x in self.t.special) else [t]
             parts.append([(s,) if i % 2 else self.chunks_of(s, library) for i, s in enumerate(segments)])
         self.learn(set().union(*(x for p in parts for x in p if isinstance(x, list))))
         out, cache = [], self.cache
@@ -283,5 +283,29 @@ def digests(docs: DataFrame, vocab: str = "word_bpe_49k.json") -> DataFrame:
     )
 
 
+def encoded(docs: DataFrame, vocab: str = "word_bpe_49k.json") -> DataFrame:
+    """docs with n_tokens, ids (array<int>), ids_sha256 and decoded_sha256, which replace columns of these names.
+
+    Null texts stay null and have no ids; rows are neither joined nor told apart by doc_id.
+    """
+    from pyspark.sql.types import StructType
+
+    added = ("n_tokens", "ids", "ids_sha256", "decoded_sha256")
+    own = docs.drop(*added)
+    at = own.columns.index("text")
+    shared = docs.sparkSession.sparkContext.broadcast(MergeTables.load(vocab))
+    schema = StructType([*own.schema.fields, *StructType.fromDDL("n_tokens long, ids array<int>, ids_sha256 string, decoded_sha256 string").fields])
+
+    def fn(batch: pa.RecordBatch) -> pa.RecordBatch:
+        done = coder(shared.value).encode_texts([t or "" for t in batch.column(at).to_pylist()], library(vocab))
+        sizes = np.array([len(a) // 4 for a, _ in done], np.int64)
+        ids = np.frombuffer(b"".join([a for a, _ in done]), "<i4")
+        lists = pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(sizes)).astype(np.int32)), pa.array(ids))
+        marks = [[hashlib.sha256(x).hexdigest() for x in col] for col in ([a for a, _ in done], [b.encode() for _, b in done])]
+        return pa.RecordBatch.from_arrays([*batch.columns, pa.array(sizes), lists, *[pa.array(m, pa.string()) for m in marks]], [*batch.schema.names, *added])
+
+    return map_texts(own, fn, schema)
+
+
 def op3_bpe_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
     return digests(table(spark, sf_dir, "documents"))

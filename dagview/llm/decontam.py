@@ -173,7 +173,8 @@ def contaminated(docs: DataFrame, items: DataFrame, least_words: int = 13, least
     alignment.
     Null and empty texts match nothing; repeated items count each; items of less than five words are too short to be
     told from chance and match nothing; empty tables give an empty result; extra columns are ignored. A null doc_id is
-    reported as null.
+    reported as null; of rows that share a doc_id the longest alignment is reported. A caller that wants a verdict for
+    each row gives them keys of their own first.
     """
     spark = docs.sparkSession
     bench = benchmark_windows(items).cache()

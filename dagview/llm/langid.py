@@ -183,9 +183,9 @@ def identify(docs: DataFrame, id_col: str, text: Column, declared: Column, suffi
     return out.select(F.col("id").alias(id_col), "lang", "confidence", "text_lang", "kept")
 
 
-def identify_documents(docs: DataFrame) -> DataFrame:
+def identify_documents(docs: DataFrame, id_col: str = "doc_id") -> DataFrame:
     """documents: `lang` is what their mark-up declares, `source` their host; a host's last label is its suffix."""
-    return identify(docs, "doc_id", F.col("text"), F.col("lang"), F.regexp_extract("source", r"\.([A-Za-z]+)$", 1), F.col("source"))
+    return identify(docs, id_col, F.col("text"), F.col("lang"), F.regexp_extract("source", r"\.([A-Za-z]+)$", 1), F.col("source"))
 
 
 def identify_pages(pages: DataFrame) -> DataFrame:

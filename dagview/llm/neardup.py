@@ -23,7 +23,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dagview.llm._common import claim, column_bytes, components, drop_scratch, map_texts, materialize, slices, table
+from dagview.llm._common import claim, column_bytes, components, drop_scratch, lookup, map_texts, materialize, slices, table, with_row_key
 
 CHUNKS, CHUNK = 10, 5
 SYMBOLS = CHUNKS * CHUNK
@@ -239,9 +239,9 @@ def link_classes(docs: DataFrame, reps: DataFrame, size: int, percent: int) -> D
     """(id, component) of representatives that have a link to another class."""
     rows = bucket_rows(reps)
     met = materialize(rows.join(rows.groupBy("key").agg(F.count("*").alias("m")).where("m > 1").select("key"), "key", "left_semi"), "nd-met")
-    lead = met.groupBy("key").agg(F.min("rep").alias("lead"), F.min_by("rep", F.xxhash64("rep")).alias("lead2"))
+    lead = materialize(met.groupBy("key").agg(F.min("rep").alias("lead"), F.min_by("rep", F.xxhash64("rep")).alias("lead2"), F.count("*").alias("m")), "nd-lead")
     star = (
-        met.join(lead, "key")
+        lookup(met, "key", lead, "m", met.count())
         .select(F.explode(F.array("lead", "lead2")).alias("x"), "rep")
         .where("x <> rep")
         .select(F.least("x", "rep").alias("a"), F.greatest("x", "rep").alias("b"))
@@ -262,31 +262,46 @@ def link_classes(docs: DataFrame, reps: DataFrame, size: int, percent: int) -> D
     pairs = cross_pairs(posts, percent).join(near, ["a", "b"], "left_anti")
     links = materialize(first.unionByName(confirm(pairs, sets, percent)), "nd-links")
     out = components(links)
-    for x in (met, near, first, sets):
+    for x in (met, lead, near, first, sets):
         drop_scratch(x)
     return out
 
 
-def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
-    """(doc_id, n_shingles, component_id, kept) for every row of docs(doc_id, text).
-
-    Null and empty texts have an empty set and stand alone; rows with equal sets are one class; doc_id must be there
-    and unique (rows without one give a null component and are kept). An empty table gives an empty result. Other
-    columns are ignored.
-    """
+def classes(docs: DataFrame, size: int, percent: int) -> DataFrame:
+    """docs(doc_id, text), each row with a doc_id of its own -> (doc_id, n_shingles, component_id)."""
     sketched = materialize(sketch(docs, size), "nd-sketch")
-    classes = sketched.where("digest IS NOT NULL AND doc_id IS NOT NULL").groupBy("digest").agg(
-        F.min("doc_id").alias("rep"), F.count("*").alias("n"), F.first("sig").alias("sig")
-    )
-    reps = materialize(classes, "nd-reps")
+    reps = sketched.where("digest IS NOT NULL").groupBy("digest").agg(F.min("doc_id").alias("rep"), F.count("*").alias("n"), F.first("sig").alias("sig"))
+    reps = materialize(reps, "nd-reps")
     comp = link_classes(docs, reps, size, percent)
     named = reps.select("digest", "rep", "n").join(comp, F.col("rep") == F.col("id"), "left")
-    named = materialize(named.where("n > 1 OR component IS NOT NULL").select("digest", F.coalesce("component", "rep").alias("cls")), "nd-named")
-    out = sketched.select("doc_id", "n_shingles", "digest").join(named, "digest", "left")
-    component = F.when(F.col("doc_id").isNotNull(), F.coalesce("cls", "doc_id"))
-    return out.select("doc_id", "n_shingles", component.alias("component_id")).withColumn(
-        "kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True))
+    named = materialize(named.where("n > 1 OR component IS NOT NULL").select("digest", F.coalesce("component", "rep").alias("cls"), "n"), "nd-named")
+    out = lookup(sketched.select("doc_id", "n_shingles", "digest"), "digest", named, "n", sketched.count(), "left")
+    return out.select("doc_id", "n_shingles", F.coalesce("cls", "doc_id").alias("component_id"))
+
+
+def grouped(docs: DataFrame, key: str, size: int, percent: int) -> DataFrame:
+    """(key, doc_id, n_shingles, component_id, kept) by rows that `key` tells apart."""
+    out = classes(docs.select(F.col(key).alias("doc_id"), "text"), size, percent)
+    if key == "doc_id":
+        return out.withColumn("kept", F.col("doc_id") == F.col("component_id"))
+    own = docs.select(F.col(key).alias("key"), F.col("doc_id").cast("long").alias("doc_id"))
+    rows = materialize(out.withColumnRenamed("doc_id", "key").join(own, "key"), "nd-rows")
+    first = rows.groupBy("component_id").agg(
+        F.min("doc_id").alias("least"), F.min_by("key", F.struct(F.col("doc_id").isNull(), "doc_id", "key")).alias("first"), F.count("*").alias("n")
     )
+    named = lookup(rows, "component_id", materialize(first, "nd-first"), "n", rows.count())
+    return named.select(F.col("key").alias(key), "doc_id", "n_shingles", F.col("least").alias("component_id"), (F.col("key") == F.col("first")).alias("kept"))
+
+
+def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
+    """(doc_id, n_shingles, component_id, kept) for every row of docs(doc_id, text).
+
+    Null and empty texts have an empty set and stand alone; rows with equal sets are one class. Rows without a doc_id or
+    with a repeated one are told apart by a row key: they are linked by their texts like all others, component_id is
+    the smallest doc_id of the group (null if it has none) and the first row that has it is the one kept. An empty table
+    gives an empty result. Other columns are ignored.
+    """
+    return grouped(*with_row_key(docs), size, percent).select("doc_id", "n_shingles", "component_id", "kept")
 
 
 def op10_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:

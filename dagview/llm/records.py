@@ -1,7 +1,7 @@
 """Token ids as length-delimited binary records with a separate offset index.
 
 A shard is a run of frames, each `length u64 | masked crc32(length) u32 | payload | masked crc32(payload) u32 | 0x0A`
-(little-endian), the payload being `doc_id i64 | id width u8 | ids`. Spark's own text sink writes the frames as raw
+(little-endian), the payload being `doc_id i64 | id width u8 | ids`; a set top bit of the width says that there is no doc_id. Spark's own text sink writes the frames as raw
 bytes, one frame a row, so any file system Spark knows serves, with Spark's commit protocol behind it; the sink's line
 end is the frame's closing byte. Shards ascend by doc_id. The index is Parquet: doc_id, shard, offset, length, ...
 """
@@ -25,6 +25,7 @@ from dagview.llm.bpe import byte_chars
 from dagview.llm._common import claim, column_texts, env_path, map_texts, scratch_path, table
 
 MASK = 0xA282EAD8
+NO_ID = 0x80
 HEAD, CRC, PAYLOAD = struct.Struct("<Q"), struct.Struct("<I"), struct.Struct("<qB")
 #: In a text of only these characters white space means blank, tab, carriage return and line feed, to every library.
 UNUSUAL = re.compile("[^\t\n\r\x20-\x7e\xa1-ɏ]")
@@ -40,13 +41,13 @@ def masked(data: bytes) -> int:
     return (((c >> 15) | (c << 17)) + MASK) & 0xFFFFFFFF
 
 
-def frame(doc_id: int, ids: bytes, width: int) -> bytes:
-    body = PAYLOAD.pack(doc_id, width) + ids
+def frame(doc_id: int | None, ids: bytes, width: int) -> bytes:
+    body = (PAYLOAD.pack(0, width | NO_ID) if doc_id is None else PAYLOAD.pack(doc_id, width)) + ids
     head = HEAD.pack(len(body))
     return b"".join((head, CRC.pack(masked(head)), body, CRC.pack(masked(body))))
 
 
-def frames(data: bytes, at: int = 0, end: int | None = None) -> Iterator[tuple[int, int, int, np.ndarray]]:
+def frames(data: bytes, at: int = 0, end: int | None = None) -> Iterator[tuple[int, int, int | None, np.ndarray]]:
     """(offset, length with framing, doc_id, ids) of every frame; a broken length, checksum or closing byte is an error."""
     end = len(data) if end is None else end
     while at < end:
@@ -58,7 +59,7 @@ def frames(data: bytes, at: int = 0, end: int | None = None) -> Iterator[tuple[i
         if len(body) < n or CRC.unpack_from(data, at + 12 + n)[0] != masked(body) or data[at + 16 + n : at + 17 + n] != b"\n":
             raise ValueError(f"broken record at byte {at}")
         doc_id, width = PAYLOAD.unpack_from(body)
-        yield at, n + 17, doc_id, np.frombuffer(body, f"<u{width}", offset=PAYLOAD.size)
+        yield at, n + 17, None if width & NO_ID else doc_id, np.frombuffer(body, f"<u{width & ~NO_ID}", offset=PAYLOAD.size)
         at += n + 17
 
 
@@ -154,14 +155,15 @@ def write_records(docs: DataFrame, path: str, vocab: str = "byte_bpe_50k.json",
     """Write all documents, ascending by doc_id, as shards of about shard_bytes bytes of text each.
 
     Texts are dealt by ranges of doc_id and sorted inside them, before they are encoded, so ids are made once only.
-    Null texts are empty (their record holds the end id alone); rows without a doc_id are refused, since a record
-    needs one; equal doc_ids keep the order of their texts; an empty table leaves no record. Extra columns are ignored.
+    Null texts are empty (their record holds the end id alone); rows without a doc_id come first and are marked so;
+    equal doc_ids, and rows without one, are dealt and stand in the order of a hash of their texts; an empty table
+    leaves no record. Extra columns are ignored.
     """
     size = text_bytes(docs)
     shards = max(1, -(-size // shard_bytes))
     width = 2 if _vocab_size(vocab) <= 1 << 16 else 4
-    ready = docs.select(F.expr("coalesce(doc_id, raise_error('a record needs a doc_id'))").cast("long").alias("doc_id"), "text")
-    ordered = ready.repartitionByRange(shards, "doc_id").sortWithinPartitions("doc_id", "text")
+    ready = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.xxhash64("text").alias("h"))
+    ordered = ready.repartitionByRange(shards, "doc_id", "h").sortWithinPartitions("doc_id", "h", "text")
     encoded_frames(ordered, vocab, end_id, width).select(F.col("frame").cast("string").alias("value")).write.option("compression", "none").text(path)
 
 

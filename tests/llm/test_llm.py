@@ -424,9 +424,124 @@ def test_pipeline_stages_on_odd_rows(spark):
 
     key = "token=" + "d3adb33f" * 4
     good = "the cat sat on the mat and the dog ran to the house with all of the others in the rain " * 3
-    rows = [(None, good + key, "en", "s1", None), (None, None, None, None, None), (1, good + "one " + key, "en", None, 5), (1, good + "one " + key, "en", None, 5), (2, "", "en", "s1", 0), (3, " ".join(f"the word{i} and" for i in range(60)), None, "s2", 1)]
+    own = "a dog that was old sat by the door of the house and then ran to the cat in the garden with a bone " * 3
+    rows = [(None, own + key, "en", "s1", None), (None, good + "one " + key, "en", "s1", None), (None, None, None, None, None), (1, good + "one " + key, "en", None, 5), (1, good + "one " + key, "en", None, 5), (2, "", "en", "s1", 0), (3, " ".join(f"the word{i} and" for i in range(60)), None, "s2", 1)]
     d = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").unionByName(table(spark, SF, "documents").select("doc_id", "text", "lang", "source", "n_chars").withColumn("doc_id", F.col("doc_id") + 1000))
     for _, stage in P.STAGES:
         d = stage(spark, d, SF)
-    got = {r["doc_id"] for r in d.collect()}
-    assert {None, 1, 3} <= got and 2 not in got
+    got = [r["doc_id"] for r in d.collect()]
+    # The copies of document 1 go, with and without an id; the row that is no copy stays.
+    assert {None, 1, 3} <= {*got} and 2 not in got and got.count(None) == got.count(1) == 1
+
+
+# rows without ids, repeated ids, and overlapping secrets
+def test_masking_unites_overlapping_values_and_needs_no_id(spark):
+    hexed = "abcdef0123456789abcdef0123"
+    texts = {
+        "dot": f"token={hexed}.SECRETTAIL end", "slash": f"secret=AKIA{'Q1' * 9}/rest+of+secret end", "dash": f"secret=abc-{hexed}-XYZrest end", "plain": "nothing here", "null": None,
+    }
+    rows = [(None, t, k) for k, t in texts.items()] + [(7, texts["dot"].replace("SECRET", "OTHER"), "x"), (7, "nothing here", "y")]
+    d = spark.createDataFrame(rows, "doc_id long, text string, found string").withColumn("source", F.col("found")).withColumn("lang", F.lit("en")).withColumn("live", F.lit(1)).withColumn("own", F.lit("o"))
+    got = secrets.redact(d)
+    assert got.columns == d.columns
+    out = {r["found"]: r["text"] for r in got.collect()}
+    # The hexadecimal run stands in three owners' texts, so it is an example; the values around it are not.
+    assert out == {"dot": "token=<secret> end", "slash": "secret=<secret> end", "dash": "secret=<secret> end", "plain": "nothing here", "null": None, "x": "token=<secret> end", "y": "nothing here"}
+    each = {(r["doc_id"], r["n_assign"], r["spans"]) for r in secrets.report(d.where("found IN ('x', 'y', 'dot')")).collect()}
+    assert (7, 0, "") in each and {r[1] for r in each} == {0, 1} and len(each) == 3
+
+
+def brute_mask(rows):
+    """Masked texts of (text, owner, repo) rows, by one dictionary over all values and a mark on every character."""
+    owners, repos, spans = {}, {}, []
+    for text, owner, repo in rows:
+        found = [*secrets.base_spans(text), *secrets.further_spans(text)]
+        spans.append(found)
+        for *_, v in found:
+            owners.setdefault(v, set()).add(owner)
+            repos.setdefault(v, set()).add(repo)
+    out = []
+    for (text, *_), found in zip(rows, spans, strict=True):
+        hide = [False] * len(text)
+        for _, _, stop, v in found:
+            if len(owners[v]) < 3 and len(repos[v]) < 20:
+                hide[stop - len(v) : stop] = [True] * len(v)
+        kept, shown = [], False
+        for c, h in zip(text, hide, strict=True):
+            if not h:
+                kept.append(c)
+            elif not shown:
+                kept.append("<secret>")
+            shown = h
+        out.append("".join(kept))
+    return out
+
+
+def test_masking_equals_brute_force_on_the_whole_table(spark):
+    d = table(spark, "/root/testdata/sf0.01", "documents")
+    rows = d.orderBy("doc_id").collect()
+    want = brute_mask([(r["text"] or "", r["source"] or "", f"{r['source'] or ''}/{r['lang'] or ''}") for r in rows])
+    got = {r["doc_id"]: r["text"] for r in secrets.redact(d).collect()}
+    assert {r["doc_id"]: w for r, w in zip(rows, want, strict=True)} == {i: t or "" for i, t in got.items()}
+
+
+def test_near_duplicates_of_rows_without_ids(spark):
+    a, b = " ".join(f"w{i}" for i in range(60)), " ".join(f"v{i}" for i in range(60))
+    rows = [(None, a), (5, a), (5, b), (9, a + " tail"), (None, b), (5, b), (None, "alone here"), (None, None)]
+    d = spark.createDataFrame(rows, "doc_id long, text string")
+    got = sorted(((r["doc_id"] is None, r["doc_id"] or 0, r["component_id"], r["kept"]) for r in neardup.near_duplicates(d, 5, 80).collect()), key=str)
+    assert got == sorted([(True, 0, 5, False), (False, 5, 5, True), (False, 5, 5, True), (False, 9, 5, False), (True, 0, 5, False), (False, 5, 5, False), (True, 0, None, True), (True, 0, None, True)], key=str)
+
+
+def test_pipeline_judges_rows_not_ids(spark):
+    """A leak, a copy or a rejected text takes no other row with it that has the same doc_id or none."""
+    import corpus_pipeline as P
+
+    item = table(spark, SF, "benchmark").first()["text"]
+    good = table(spark, SF, "documents").where("lang = 'en' AND length(text) BETWEEN 400 AND 4000").orderBy("doc_id").select("text").collect()
+    a, b, c = (r["text"] for r in good[:3])
+    rows = [(None, a), (None, b + " " + item), (None, b), (None, b), (3, c + " " + item), (3, c), (4, "1 2 3")]
+    d = spark.createDataFrame([(i, t, "en", "s1.com", 1) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    left = P.decontaminate(spark, d, SF).collect()
+    assert sorted(str(r["text"]) for r in left) == sorted([a, b, b, c, "1 2 3"])
+    assert len(P.near_duplicates(spark, d.where("doc_id IS NULL OR doc_id < 4"), SF).where("doc_id IS NULL").collect()) in (2, 3)
+    more = d.unionByName(table(spark, SF, "documents").select(d.columns).withColumn("doc_id", F.col("doc_id") + 1000))
+    told = P.language_id(spark, more, SF).where("doc_id IS NULL OR doc_id < 1000").collect()
+    assert sorted(r["text"] for r in told) == sorted(t for _, t in rows[:-1])
+    done = P.encode(spark, d.withColumn("ids", F.lit("clash")), SF)
+    assert done.columns[:5] == [*P.COLUMNS] and {r["n_tokens"] == len(r["ids"]) for r in done.collect()} == {True}
+    want = {(r["text"], r["ids_sha256"]) for r in done.collect()}
+    lib = library("word_bpe_49k.json")
+    assert want == {(t, hashlib.sha256(np.array(lib.encode(t, add_special_tokens=False).ids, "<u4").tobytes()).hexdigest()) for _, t in rows}
+
+
+def test_records_without_ids(spark):
+    d = spark.createDataFrame([(2, "two"), (None, "none"), (None, None), (1, "one"), (2, "zwei")], "doc_id long, text string")
+    path, index = scratch_path(spark, "r"), scratch_path(spark, "i")
+    records.write_records(d, path)
+    records.write_index(spark, path, index)
+    rows = spark.read.parquet(index)
+    assert sorted(str(r["doc_id"]) for r in rows.collect()) == ["1", "2", "2", "None", "None"]
+    got = {tuple(r["ids"]) for r in records.read_shuffled(spark, path, index, 1, 2).where("doc_id IS NULL").collect()}
+    assert got == {(*library("byte_bpe_50k.json").encode("none", add_special_tokens=False).ids, 0), (0,)}
+
+
+def test_components_of_any_shape(spark):
+    import random
+
+    rng = random.Random(5)
+    edges = [(i, i + 1) for i in range(0, 300)] + [(1000, 1000 + i) for i in range(1, 2500)] + [(9000 - i, 9001 - i) for i in range(1, 50)] + [(rng.randrange(20000, 20200), rng.randrange(20000, 20200)) for _ in range(90)]
+    boss = {}
+
+    def find(x):
+        while boss.setdefault(x, x) != x:
+            x = boss[x]
+        return x
+
+    for a, b in edges:
+        x, y = sorted((find(a), find(b)))
+        boss[y] = x
+    ids = {x for e in edges if e[0] != e[1] for x in e}
+    rng.shuffle(edges)
+    got = {r["id"]: r["component"] for r in components(spark.createDataFrame(edges, "a long, b long")).collect()}
+    assert got == {i: find(i) for i in ids}
