@@ -10,8 +10,8 @@ from dagview.store import EDGE, ViewStore
 from dagview.xpath.evaluate import evaluate
 
 
-def tree_store(store: ViewStore, max_rows: int = 200_000) -> ViewStore:
-    """The tree as a view whose node ids are root paths, so that no node is shared."""
+def tree_store(store: ViewStore, max_rows: int | None = None) -> ViewStore:
+    """The tree as a view whose node ids are root paths, so that no node is shared; it may be far larger than the DAG."""
     rows = unfold(store, max_rows).withColumn("occ", F.concat_ws("/", F.transform("path", lambda x: x.cast("string"))))
     parent = F.concat_ws("/", F.transform(F.slice("path", 1, F.greatest(F.size("path") - 1, F.lit(1))), lambda x: x.cast("string")))
     attrs = [c for c in store.nodes.columns if c not in ("etype", "node_id")]

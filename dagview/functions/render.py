@@ -6,7 +6,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf, udtf
-from pyspark.sql.types import IntegerType, StringType, StructField, StructType
+from pyspark.sql.types import IntegerType, LongType, StringType, StructField, StructType
 
 
 @pandas_udf(StringType())
@@ -16,6 +16,12 @@ def render_xml(label: pd.Series, text: pd.Series) -> pd.Series:
     return "<" + label + ">" + safe + "</" + label + ">"
 
 
+@pandas_udf(LongType())
+def spread(keys: pd.Series) -> int:
+    """How far apart the smallest and the largest of a group's keys are."""
+    return int(keys.max() - keys.min())
+
+
 def render_expr(label: str, col: str):
     """The same inside generated code, for plans that should stay in the JVM."""
     safe = F.replace(F.replace(F.replace(F.coalesce(F.col(col), F.lit("")), F.lit("&"), F.lit("&amp;")), F.lit("<"), F.lit("&lt;")), F.lit(">"), F.lit("&gt;"))

@@ -55,9 +55,9 @@ E AS (SELECT 'db' AS pt, CAST(0 AS BIGINT) AS pk, 'supplier' AS ct, s_suppkey AS
 N AS (SELECT 'db' AS t, CAST(0 AS BIGINT) AS k UNION SELECT ct, ck FROM E)
 """
 CHAT = """
-E AS (SELECT DISTINCT 'db' AS pt, CAST(0 AS BIGINT) AS pk, 'conv' AS ct, conv_id AS ck FROM conversations UNION ALL SELECT DISTINCT 'conv', conv_id, 'turn', conv_id * 4096 + turn FROM conversations),
+E AS (SELECT DISTINCT 'db' AS pt, CAST(0 AS BIGINT) AS pk, 'conv' AS ct, conv_id AS ck FROM conversations UNION ALL SELECT DISTINCT 'conv', conv_id, 'turn', conv_id * 4294967296 + turn FROM conversations),
 N AS (SELECT 'db' AS t, CAST(0 AS BIGINT) AS k UNION SELECT ct, ck FROM E),
-A AS (SELECT DISTINCT 'turn' AS t, conv_id * 4096 + turn AS k, 'role' AS label, role AS v FROM conversations)
+A AS (SELECT DISTINCT 'turn' AS t, conv_id * 4294967296 + turn AS k, 'role' AS label, role AS v FROM conversations)
 """
 STATUS = """
 E AS (SELECT 'db' AS pt, CAST(0 AS BIGINT) AS pk, 'order' AS ct, o_orderkey AS ck FROM orders

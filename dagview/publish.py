@@ -7,7 +7,7 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from dagview.session import is_empty, settle
+from dagview.session import is_empty, lean, settle, small, split, values
 from dagview.store import EDGE, ViewStore
 from dagview.viewdef import BaseTable, ViewDef
 
@@ -49,20 +49,21 @@ def publish(view: ViewDef, base: dict[str, BaseTable], mode: str = "frontier") -
     cols = list(all_attrs(view))
     if mode == "edges_first":
         return _edges_first(view, base, spark)
-    known = settle(root_frame(spark, view), "nodes")
+    known = small(root_frame(spark, view), "nodes")
     frontier, present, edges = known, {view.dtd.root}, []
     while True:
         step = expand_all(view, base, frontier, present)
         if step is None:
             break
-        step = settle(step, "expand")
+        step = lean(step, "expand", frontier)
         edges.append(step.select(*EDGE, "src"))
         fresh = step.select(F.col("ctype").alias("etype"), F.col("cid").alias("node_id"), *cols).dropDuplicates(["node_id"])
-        fresh = settle(fresh.join(known.select("node_id"), "node_id", "left_anti"), "fresh")
-        present = {r["etype"] for r in fresh.select("etype").distinct().collect()}
+        fresh = lean(fresh.join(known.select("node_id"), "node_id", "left_anti"), "fresh", step)
+        present = values(fresh, "etype")
         if not present:
             break
-        known, frontier = known.unionByName(fresh), fresh
+        known, frontier = known.unionByName(fresh.select(*known.columns)), fresh
+    known = settle(known, "nodes")
     empty = spark.createDataFrame([], f"ptype string, pid {view.id_type()}, ctype string, cid {view.id_type()}, src array<struct<tbl:string,key:string>>")
     return ViewStore(view, known, merge_edges(reduce(DataFrame.unionByName, edges, empty)), base)
 
@@ -111,28 +112,48 @@ def _edges_first(view: ViewDef, base: dict[str, BaseTable], spark) -> ViewStore:
     return ViewStore(view, nodes.join(live, "node_id", "left_semi"), merge_edges(edges.join(live.withColumnRenamed("node_id", "pid"), "pid", "left_semi")), base)
 
 
-def subtree(store: ViewStore, etype: str, tuple_: dict) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(nodes, edges, root) of the DAG below one tuple, stored already or not; below stored nodes the store is read."""
+def subtree(store: ViewStore, etype: str, tuples: dict | list[dict], reach: DataFrame | None = None) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(nodes, edges, roots) of the DAG below one tuple, or several of one type, stored already or not.
+
+    Tuples that aren't stored are expanded by the rules, set at a time; below stored nodes the store is read, through M
+    where there is one.
+    """
     view, spark, attrs = store.view, store.spark, all_attrs(store.view)
-    row = spark.range(1).select(F.lit(etype).alias("etype"), *[F.lit(tuple_.get(c)).cast(t).alias(c) for c, t in attrs.items()])
-    start = settle(row.withColumn("node_id", view.node_id(etype)).select("etype", "node_id", *attrs), "st")
-    nodes, frontier, edges = start, start, []
+    cols = list(attrs)
+    given = [tuples] if isinstance(tuples, dict) else tuples
+    rows = spark.createDataFrame([[None if x.get(c) is None else str(x[c]) for c in attrs] for x in given], ", ".join(f"`{c}` string" for c in attrs))
+    rows = rows.select(F.lit(etype).alias("etype"), *[F.col(c).cast(t).alias(c) for c, t in attrs.items()])
+    start = small(rows.withColumn("node_id", view.node_id(etype)).select("etype", "node_id", *attrs).dropDuplicates(["node_id"]), "st")
     stored = store.nodes.select("node_id")
-    while True:
-        new = frontier.join(stored, "node_id", "left_anti")
-        old = frontier.join(stored, "node_id", "left_semi")
-        below = store.edges.join(old.select(F.col("node_id").alias("pid")), "pid").select(*EDGE, "src")
-        cols = list(attrs)
-        step = below.join(store.nodes.select(F.col("node_id").alias("cid"), *cols), "cid").select(*EDGE, "src", *cols)
-        made = expand_all(view, store.base, new, set(view.types))
-        step = settle(step if made is None else step.unionByName(made.select(*EDGE, "src", *cols)), "st")
-        edges.append(step.select(*EDGE, "src"))
-        fresh = step.select(F.col("ctype").alias("etype"), F.col("cid").alias("node_id"), *cols).dropDuplicates(["node_id"]).join(nodes.select("node_id"), "node_id", "left_anti")
-        frontier = settle(fresh, "st")
-        if is_empty(frontier):
+    flagged = start.join(stored.withColumn("there", F.lit(True)), "node_id", "left").withColumn("there", F.coalesce("there", F.lit(False)))
+    have, fresh = split(small(flagged.select(*start.columns, "there"), "st"), "there")
+    old, found = have.select("node_id"), not is_empty(have)
+    made_nodes, made_edges, present = fresh, None, {etype}
+    while not is_empty(fresh):
+        step = expand_all(view, store.base, fresh, present)
+        if step is None:
             break
-        nodes = nodes.unionByName(frontier)
-    return settle(nodes, "st"), merge_edges(reduce(DataFrame.unionByName, edges)), start.select("etype", "node_id")
+        step = small(step.select(*EDGE, "src", *cols), "st")
+        made_edges = step.select(*EDGE, "src") if made_edges is None else made_edges.unionByName(step.select(*EDGE, "src"))
+        kids = step.select(F.col("ctype").alias("etype"), F.col("cid").alias("node_id"), *cols).dropDuplicates(["node_id"])
+        kids = kids.join(made_nodes.select("node_id"), "node_id", "left_anti").join(stored.withColumn("there", F.lit(True)), "node_id", "left")
+        have, fresh = split(small(kids.withColumn("there", F.coalesce("there", F.lit(False))), "st"), "there")
+        old = old.unionByName(have.select("node_id"))
+        found = found or not is_empty(have)
+        present = values(fresh, "etype")
+        made_nodes = made_nodes.unionByName(fresh.select(*made_nodes.columns))
+    nodes, edges = made_nodes.select("etype", "node_id", *cols), made_edges
+    if found:
+        old = old.distinct()
+        from dagview import reach as reach_mod
+
+        ids = small(reach_mod.search(store.edges, old) if reach is None else reach_mod.descendants(reach, old, or_self=True), "st")
+        nodes = nodes.unionByName(store.nodes.join(ids, "node_id", "left_semi").select("etype", "node_id", *cols))
+        below = store.edges.join(ids.select(F.col("node_id").alias("pid")), "pid", "left_semi").select(*EDGE, "src")
+        edges = below if edges is None else edges.unionByName(below)
+    if edges is None:
+        edges = store.edges.select(*EDGE, "src").limit(0)
+    return small(nodes, "st"), small(edges.groupBy(*EDGE).agg(F.min("src").alias("src")), "st"), start.select("etype", "node_id")
 
 
 def path_counts(store: ViewStore, levels: DataFrame) -> DataFrame:
@@ -160,8 +181,8 @@ def shared_fraction(store: ViewStore, etype: str, besides: str) -> DataFrame:
     return inner.agg(F.count("*").alias("shared")).crossJoin(n).withColumn("percent", F.round(100.0 * F.col("shared") / F.col("n"), 1))
 
 
-def unfold(store: ViewStore, max_rows: int = 100_000) -> DataFrame:
-    """(path, etype, node_id): the tree, one row an occurrence. For small views only; larger ones are refused."""
+def unfold(store: ViewStore, max_rows: int | None = 100_000) -> DataFrame:
+    """(path, etype, node_id): the tree, one row an occurrence. Trees beyond max_rows are refused; None unfolds any."""
     out = store.root().select(F.array("node_id").alias("path"), "etype", "node_id")
     out = settle(out, "tree")
     level, total = out, 1
@@ -171,7 +192,7 @@ def unfold(store: ViewStore, max_rows: int = 100_000) -> DataFrame:
         if not n:
             return out
         total += n
-        if total > max_rows:
+        if max_rows is not None and total > max_rows:
             raise ValueError(f"the tree has more than {max_rows} nodes")
         out = out.unionByName(level)
 

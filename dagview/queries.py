@@ -13,12 +13,14 @@ from dagview import topo as T
 from dagview import worlds as W
 from dagview.baselines.xpath_sql import CLOSURE, PathSql, xpath_to_cte
 from dagview.maintain import maintain
-from dagview.oracles.worlds import DEPT, TEXTS, WORLDS
+from dagview.oracles.worlds import DEPT, ORDER_BASE, REGISTRAR, TEXTS, WORLDS
 from dagview.relational import deletions
 from dagview.session import settle
 from dagview.store import EDGE, ViewStore
-from dagview.update.plan import Rejected, parse_update, plan_delete, plan_insert, validate
+from dagview.update.plan import Rejected, Update, parse_update, plan_delete, plan_insert, validate
+from dagview.viewdef import prepared
 from dagview.xpath import evaluate as X
+from dagview.xpath.parser import parse_xpath
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -34,6 +36,13 @@ MAKE = {
     "chat": lambda s, d: (W.chat_view(), W.chat_base(s, d)),
     "vec": lambda s, d: (W.vec_view(), W.vec_base(s, d)),
 }
+# Worlds whose nodes SQL can't list by an integer key, or can't make (HTML); their queries are written out below.
+MORE = {
+    "crawl": lambda s, d: (W.crawl_view(), W.crawl_base(s, d)),
+    "docs": lambda s, d: (W.docs_view(), W.docs_base(s, d)),
+    "dense": lambda s, d: (W.order_view(dense=True), W.order_base(s, d)),
+    "registrar_all": lambda s, d: (W.registrar_view(None), W.registrar_base(s, d)),
+}
 
 
 def kept(spark: SparkSession, sf_dir: str, what: tuple, make: Callable[[], object]):
@@ -45,7 +54,11 @@ def kept(spark: SparkSession, sf_dir: str, what: tuple, make: Callable[[], objec
 
 
 def store(spark: SparkSession, sf_dir: str, world: str) -> ViewStore:
-    return kept(spark, sf_dir, (world, "store"), lambda: pub.publish(*MAKE[world](spark, sf_dir)))
+    def make() -> ViewStore:
+        view, base = (MAKE | MORE)[world](spark, sf_dir)
+        return pub.publish(view, prepared(base))
+
+    return kept(spark, sf_dir, (world, "store"), make)
 
 
 def levels(spark: SparkSession, sf_dir: str, world: str) -> DataFrame:
@@ -219,7 +232,7 @@ def shared_fraction(spark, d):
 
 @query("unfold_counts", sql_of("geo", "SELECT t, count(*) AS n FROM Occ GROUP BY t", more=PATHS))
 def unfold_counts(spark, d):
-    return pub.unfold(store(spark, d, "geo"), 200_000).groupBy(F.col("etype").alias("t")).agg(F.count("*").alias("n"))
+    return pub.unfold(store(spark, d, "geo"), None).groupBy(F.col("etype").alias("t")).agg(F.count("*").alias("n"))
 
 
 @query("unrolled_rows_by_depth", sql_of("order", "SELECT CAST(n AS INTEGER) AS depth, count(*) AS n_rows FROM Dep GROUP BY n", more="Dep(t, k, n) AS (SELECT 'db', CAST(0 AS BIGINT), 0 UNION ALL SELECT e.ct, e.ck, n + 1 FROM Dep o JOIN E e ON o.t = e.pt AND o.k = e.pk)"))
@@ -343,7 +356,7 @@ def _dv_sql(world: str, path: str, more: str = "") -> tuple[str, str]:
 
 
 def delete_dv(spark, d, world: str, path: str) -> DataFrame:
-    return kept(spark, d, (world, "dv", path), lambda: settle(plan_delete(store(spark, d, world), parse_update(f"delete {path}"), reach(spark, d, world)).dv, "dv"))
+    return kept(spark, d, (world, "dv", path), lambda: plan_delete(store(spark, d, world), parse_update(f"delete {path}"), reach(spark, d, world)).dv)
 
 
 for _n, (_w, _p) in DELETES.items():
@@ -426,7 +439,6 @@ def _insert(spark, d):
     def make():
         s = store(spark, d, "registrar")
         p = plan_insert(s, parse_update(INSERT.format(new=9000001)), reach(spark, d, "registrar"))
-        p.dv, p.nodes = settle(p.dv, "dv"), settle(p.nodes, "n")
         return p
 
     return kept(spark, d, ("insert",), make)
@@ -477,7 +489,7 @@ def roundtrip_insert(spark, d):
     from dagview.relational.insertions import apply_inserts, translate_inserts
 
     s, p = store(spark, d, "registrar"), _insert(spark, d)
-    base = apply_inserts(s.base, translate_inserts(s, p.dv, p.nodes).dr)
+    base = apply_inserts(s.base, translate_inserts(s, p.dv, p.nodes).frames)
     return spark.createDataFrame([(deletions.verify(s, p.dv, base, p.nodes),)], "differing_edges long")
 
 
@@ -550,13 +562,13 @@ def insert_conflicts(spark, d):
 @query("insert_unwanted", f"SELECT * FROM (VALUES ('course', 'dept', '{DEPT}')) v(tbl, col, val)")
 def insert_unwanted(spark, d):
     """What must not be chosen: with the root's department the new course would show under the root."""
-    from dagview.relational.insertions import _merge, templates, unwanted
+    from dagview.relational import insertions as I
 
     s, p = store(spark, d, "registrar"), _insert(spark, d)
     nodes = s.nodes.unionByName(p.nodes, allowMissingColumns=True)
-    new = _merge(templates(s, p.dv, nodes).where("is_new").collect())
-    bad, _ = unwanted(s, new, nodes, s.edges.select(*EDGE).unionByName(p.dv.select(*EDGE)))
-    return spark.createDataFrame([(t, c, v) for conj in bad for t, _, c, v in conj], "tbl string, col string, val string").distinct()
+    frames = I.merged(s, I.templates(s, p.dv, nodes).where("is_new"))
+    bad, _ = I.unwanted(s, frames, I.unknown_columns(s, frames), nodes, s.edges.select(*EDGE).unionByName(p.dv.select(*EDGE)))
+    return bad.select(F.explode("atoms").alias("x")).select("x.tbl", "x.col", "x.val").distinct()
 
 
 @query("delete_dr_single", "SELECT 'H' AS tbl, '159|' || (SELECT min(o_orderkey) FROM orders WHERE o_orderkey > 159 AND o_custkey = (SELECT o_custkey FROM orders WHERE o_orderkey = 159)) AS key")
@@ -678,7 +690,175 @@ def w6_subtree_sizes(spark, d):
 
 @query("xpath_parse")
 def xpath_parse(spark, d):
-    from dagview.xpath.parser import parse_xpath, show, subfilters
+    from dagview.xpath.parser import show, subfilters
 
     rows = [(p, show(parse_xpath(p)), len(parse_xpath(p)), len(subfilters(parse_xpath(p)))) for p in [*PATHS_R.values(), *PATHS_O.values()]]
     return spark.createDataFrame(rows, "path string, normal string, n_steps int, n_filters int")
+
+
+# further worlds
+@query("crawl_edges")
+def crawl_edges(spark, d):
+    """The tree case over web pages: every element under its page or element."""
+    s = store(spark, d, "crawl")
+    return edges_of(s, s.edges)
+
+
+@query("crawl_xpath")
+def crawl_xpath(spark, d):
+    s = store(spark, d, "crawl")
+    return nodes_of(s, X.evaluate(s, "//el[tag='p']", None).r)
+
+
+_LINES = "dl AS (SELECT DISTINCT doc_id, source, line FROM (SELECT doc_id, source, unnest(string_split(text, chr(10))) AS line FROM documents WHERE source IS NOT NULL) WHERE line <> '')"
+
+
+@query("docs_edges", f"WITH {_LINES} SELECT 'doc' AS ptype, 'line' AS ctype, count(*) AS n_edges, count(DISTINCT line) AS children FROM dl UNION ALL SELECT 'source', 'doc', count(*), count(DISTINCT doc_id) FROM documents WHERE source IS NOT NULL UNION ALL SELECT 'db', 'source', count(DISTINCT source), count(DISTINCT source) FROM documents WHERE source IS NOT NULL")
+def docs_edges(spark, d):
+    return store(spark, d, "docs").edges.groupBy("ptype", "ctype").agg(F.count("*").alias("n_edges"), F.countDistinct("cid").alias("children"))
+
+
+@query("docs_xpath", f"WITH {_LINES} SELECT DISTINCT line FROM dl WHERE source = (SELECT min(source) FROM documents)")
+def docs_xpath(spark, d):
+    """Lines of one source's documents, each once however many documents hold it."""
+    s = store(spark, d, "docs")
+    first = s.gen("source").agg(F.min("source")).first()[0]
+    return X.evaluate(s, f"source[name='{first}']/doc/line").r.join(s.gen("line"), "node_id").select("line")
+
+
+@query("dense_sizes", f"WITH {ORDER_BASE} SELECT (SELECT count(*) FROM CU) * 2 + 1 AS nodes, (SELECT count(*) FROM CU) * 2 + (SELECT count(*) FROM H) AS edges")
+def dense_sizes(spark, d):
+    """The order world without F: every successor is a child, so that subtrees are shared heavily."""
+    s = store(spark, d, "dense")
+    return spark.createDataFrame([(s.nodes.count(), s.edges.count())], "nodes long, edges long")
+
+
+@query("dense_pairs", f"WITH RECURSIVE {ORDER_BASE}, S(a, b) AS (SELECT h1, h2 FROM H UNION SELECT s.a, h.h2 FROM S s JOIN H h ON s.b = h.h1) SELECT count(*) * 4 + (SELECT count(*) FROM CU) * 3 AS pairs FROM S")
+def dense_pairs(spark, d):
+    """|M| of the dense world: four pairs for each two orders above each other, and those with the root and inside an order."""
+    return spark.createDataFrame([(reach(spark, d, "dense").count(),)], "pairs long")
+
+
+_ALL = REGISTRAR.replace(f"mine AS (SELECT cno, title FROM course WHERE dept = '{DEPT}')", "mine AS (SELECT cno, title FROM course)")
+
+
+@query("registrar_all_edges", f"WITH {_ALL} SELECT pt AS ptype, ct AS ctype, count(*) AS n_edges FROM E GROUP BY pt, ct")
+def registrar_all_edges(spark, d):
+    """All departments."""
+    return store(spark, d, "registrar_all").edges.groupBy("ptype", "ctype").agg(F.count("*").alias("n_edges"))
+
+
+# further baselines
+@query("xpath_tree_eval_shared", xpath_to_cte(PATHS_O["xpath_order_w3"], TEXTS["order"], WORLDS["order"]))
+def xpath_tree_eval_shared(spark, d):
+    """Evaluation on the unfolded tree of a recursive view with shared subtrees."""
+    from dagview.baselines.tree_eval import tree_targets
+
+    s = store(spark, d, "order")
+    return nodes_of(s, tree_targets(s, PATHS_O["xpath_order_w3"]))
+
+
+@query("xpath_naive", xpath_to_cte(PATHS_O["xpath_order_w1"], TEXTS["order"], WORLDS["order"]))
+def xpath_naive(spark, d):
+    """Evaluation that follows every occurrence on its own and asks filters anew at each."""
+    from dagview.baselines.naive import naive_targets
+
+    s = store(spark, d, "order")
+    return nodes_of(s, naive_targets(s, PATHS_O["xpath_order_w1"])[0])
+
+
+@query("xpath_sql_cte", xpath_to_cte(PATHS_O["xpath_order_w1"], TEXTS["order"], WORLDS["order"]))
+def xpath_sql_cte(spark, d):
+    """The path as one recursive SQL text, run by Spark."""
+    from dagview.baselines.sql_paths import sql_targets
+
+    s = store(spark, d, "order")
+    return nodes_of(s, sql_targets(s, PATHS_O["xpath_order_w1"]))
+
+
+@query("xpath_cost")
+def xpath_cost(spark, d):
+    return X.explain_cost(X.evaluate(store(spark, d, "registrar"), FLAGSHIP, reach(spark, d, "registrar")))
+
+
+@query("reach_leaves", sql_of("registrar", "SELECT ut, uk, dt, dk FROM R WHERE ut <> 'db' AND dt <> 'student'", closure=True))
+def reach_leaves(spark, d):
+    """M without the root's row and without the pairs of a leaf type (here `student`, whose texts are columns)."""
+    s = store(spark, d, "registrar")
+    m = R.closure_by_levels(s.edges.where("ctype <> 'student'"), levels(spark, d, "registrar"), skip=s.root().select("node_id"))
+    return pairs_of(s, m)
+
+
+@query("leaf_ancestors", sql_of("registrar", "SELECT ut, uk, dt, dk FROM R WHERE ut <> 'db' AND dt = 'student'", closure=True))
+def leaf_ancestors(spark, d):
+    """What was left out, given back from the leaves' parents."""
+    s = store(spark, d, "registrar")
+    m = R.closure_by_levels(s.edges.where("ctype <> 'student'"), levels(spark, d, "registrar"), skip=s.root().select("node_id"))
+    return R.leaf_ancestors(s, m, s.gen("student").select("node_id")).select(*typed(s, "anc", "u"), *typed(s, "desc", "d"))
+
+
+@query("topo_view_sql", sql_of("order", "SELECT (SELECT count(*) FROM N) AS n, (SELECT count(*) FROM N) - 1 AS last, (SELECT count(*) FROM R) AS pairs", closure=True))
+def topo_view_sql(spark, d):
+    """L and M as SQL tables."""
+    store(spark, d, "order").register_indexes(levels(spark, d, "order"), reach(spark, d, "order"), "rv_")
+    return spark.sql("SELECT (SELECT count(DISTINCT pos) FROM rv_topo) AS n, (SELECT max(pos) FROM rv_topo) AS last, (SELECT count(*) FROM rv_reach) AS pairs")
+
+
+# semantics and maintenance in their other forms
+@query("delete_semantics", f"{_dv_sql('registrar', 'course/takenBy/student')[0]}, E2 AS (SELECT pt, pk, ct, ck FROM E EXCEPT SELECT pt, pk, ct, ck FROM {_dv_sql('registrar', 'course/takenBy/student')[1]}) SELECT pt, pk, count(*) AS children FROM E2 GROUP BY pt, pk")
+def delete_semantics(spark, d):
+    """After a deletion every occurrence of a parent has lost the child, and no other parent has."""
+    s = store(spark, d, "registrar")
+    after = s.apply(delete_dv(spark, d, "registrar", "course/takenBy/student"))
+    return edges_of(s, after.edges).groupBy("pt", "pk").agg(F.count("*").alias("children"))
+
+
+@query("insert_semantics", sql_of("registrar", "SELECT pt, pk, ct, ck FROM E WHERE pt = 'prereq' AND pk = 11 UNION SELECT 'prereq', 11, 'course', 9000001"))
+def insert_semantics(spark, d):
+    """The new subtree stands once under the shared target, hence under all its occurrences."""
+    s, p = store(spark, d, "registrar"), _insert(spark, d)
+    after = s.apply(p.dv, p.nodes)
+    return edges_of(s, after.edge("prereq", "course").where(s.view.node_key(F.col("pid")) == 11))
+
+
+@query("maint_new_ancestors", f"{_dv_sql('order', DELETES['w2_delete_dv'][1])[0]}, {AFTER.format(ep=_dv_sql('order', DELETES['w2_delete_dv'][1])[1])}, Hit AS (SELECT DISTINCT ct AS t, ck AS k FROM {_dv_sql('order', DELETES['w2_delete_dv'][1])[1]}), Aff AS (SELECT t, k FROM Hit UNION SELECT dt, dk FROM R JOIN Hit ON ut = t AND uk = k) SELECT ut, uk, dt, dk FROM R3 SEMI JOIN Aff ON dt = t AND dk = k")
+def maint_new_ancestors(spark, d):
+    """What nodes below the cut still have above them."""
+    s, m, dv = store(spark, d, "order"), reach(spark, d, "order"), delete_dv(spark, d, "order", DELETES["w2_delete_dv"][1])
+    eff = maintain.on_delete(s, m, levels(spark, d, "order"), dv)
+    return pairs_of(s, maintain.new_ancestors(m, dv, eff))
+
+
+@query("maint_delete_rounds", SQL["maint_delete_m_order"])
+def maint_delete_rounds(spark, d):
+    """The distributed form of deletion maintenance, whatever the size."""
+    s = store(spark, d, "order")
+    eff = maintain.on_delete(s, reach(spark, d, "order"), levels(spark, d, "order"), delete_dv(spark, d, "order", "c[c1='159']/sub/c"), "rounds")
+    return pairs_of(s, eff.lost)
+
+
+@query("maint_insert_effect", SQL["maint_insert_m"])
+def maint_insert_effect(spark, d):
+    """Insertion maintenance worked out from the affected part in one place."""
+    s, p = store(spark, d, "registrar"), _insert(spark, d)
+    return pairs_of(s, maintain.on_insert(s, reach(spark, d, "registrar"), levels(spark, d, "registrar"), p, p.dv, "few").gain)
+
+
+@query("group_delete_dr", sql_of("registrar", "SELECT 'enroll' AS tbl, ck || '|' || pk AS key FROM E WHERE pt = 'takenBy' AND ck IN (SELECT DISTINCT ck FROM E WHERE pt = 'takenBy' ORDER BY ck LIMIT 20)"))
+def group_delete_dr(spark, d):
+    """Twenty deletions whose paths differ in a constant: one evaluation, one translation."""
+    from dagview.update.plan import plan_batch
+
+    s = store(spark, d, "registrar")
+    ids = [r["ssn"] for r in s.gen("student").orderBy("ssn").limit(20).collect()]
+    each = plan_batch(s, [parse_update(f"delete //takenBy/student[ssn='{i}']") for i in ids], reach(spark, d, "registrar"))
+    dv = s.edges.join(each.select(*EDGE).distinct(), EDGE, "left_semi").withColumn("op", F.lit("delete"))
+    return deletions.translate_deletes(s, dv).dr
+
+
+@query("plan_totals", sql_of("order", "SELECT (SELECT count(*) FROM E WHERE pt = 'sub' AND pk = 159) AS ep, (SELECT count(*) FROM E WHERE pt = 'sub' AND pk = 159) AS dv"))
+def plan_totals(spark, d):
+    from dagview.update.plan import totals
+
+    t = totals(plan_delete(store(spark, d, "order"), parse_update("delete c[c1='159']/sub/c"), reach(spark, d, "order")))
+    return spark.createDataFrame([(t["ep"], t["dv"])], "ep long, dv long")

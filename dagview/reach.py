@@ -2,24 +2,48 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dagview.session import is_empty, settle
+from dagview.session import forget, is_empty, lean, settle, small, values
 from dagview.store import ViewStore
 
 
-def closure_by_levels(edges: DataFrame, levels: DataFrame) -> DataFrame:
-    """Ancestors are complete before their descendants are looked at, so every pair is derived in one level only."""
+def closure_by_levels(edges: DataFrame, levels: DataFrame, skip: DataFrame | None = None) -> DataFrame:
+    """Ancestors are complete before their descendants are looked at, so every pair is derived in one level only.
+
+    A node's row is read at the levels of its children and then no more: what a round joins with are the rows of nodes
+    that still have children below, not all of M so far. skip(node_id): ancestors whose rows are left out, as the root's.
+    """
     e = edges.select(F.col("pid").alias("anc"), F.col("cid").alias("desc"))
-    top = levels.agg(F.max("height")).first()[0] or 0
-    deep = settle(e.join(levels.withColumnRenamed("node_id", "desc"), "desc"), "lvl")
-    out = settle(e.limit(0), "reach")
-    for h in range(top - 1, -1, -1):
+    # Each edge with the height of its child, and each node with that of its lowest child: when its row is last read.
+    deep = lean(e.join(levels.withColumnRenamed("node_id", "desc"), "desc").select("anc", "desc", "height"), "lvl", edges)
+    last = lean(deep.groupBy(F.col("anc").alias("node_id")).agg(F.min("height").alias("last")), "last", deep)
+    hs = sorted(values(deep, "height"), reverse=True)
+    parts, open_ = [], None
+    for h in hs:
         here = deep.where(F.col("height") == h).select("anc", "desc")
-        via = here.select(F.col("anc").alias("mid"), "desc").join(out.select("anc", F.col("desc").alias("mid")), "mid").select("anc", "desc")
-        out = out.unionByName(settle(here.unionByName(via).distinct(), "reach"))
-    return settle(out, "reach")
+        own = here if skip is None else here.join(skip.withColumnRenamed("node_id", "anc"), "anc", "left_anti").select("anc", "desc")
+        rows = own
+        if open_ is not None:
+            via = here.select(F.col("anc").alias("mid"), "desc").join(open_.select("anc", F.col("desc").alias("mid")), "mid").select("anc", "desc")
+            rows = own.unionByName(via)
+        new = lean(rows.distinct(), "reach", deep, *([] if open_ is None else [open_]))
+        parts.append(new)
+        if h != hs[-1]:
+            fresh = new.join(last.where(F.col("last") < h).withColumnRenamed("node_id", "desc"), "desc").select("anc", "desc", "last")
+            old = None if open_ is None else open_.where(F.col("last") < h)
+            was = open_
+            open_ = lean(fresh if old is None else fresh.unionByName(old), "open", new, deep)
+            forget(was)
+    forget(open_, deep, last)
+    if not parts:
+        return settle(e.limit(0), "reach")
+    out = settle(reduce(DataFrame.unionByName, parts), "reach")
+    forget(*parts)
+    return out
 
 
 def closure_semi_naive(edges: DataFrame) -> DataFrame:
@@ -59,6 +83,31 @@ def elided(reach: DataFrame, store: ViewStore) -> DataFrame:
     return reach.join(store.root().select(F.col("node_id").alias("anc")), "anc", "left_anti")
 
 
+def build(store: ViewStore, levels: DataFrame, policy: str = "pairs") -> DataFrame | None:
+    """M in one of its forms: pairs (all), elided (without the root's row), leaves (elided, and without pairs whose
+    lower node is a text leaf; `leaf_ancestors` gives these back), none (no M; paths then search by frontiers)."""
+    if policy == "none":
+        return None
+    root = store.root().select("node_id")
+    if policy == "pairs":
+        return closure_by_levels(store.edges, levels)
+    edges = store.edges
+    if policy == "leaves":
+        texts = [t for t in store.view.types if store.view.dtd.is_text(t)]
+        edges = edges.where(~F.col("ctype").isin(texts)) if texts else edges
+    elif policy != "elided":
+        raise ValueError(f"no such form of M: {policy}")
+    return closure_by_levels(edges, levels, skip=root)
+
+
+def leaf_ancestors(store: ViewStore, reach: DataFrame, leaves: DataFrame) -> DataFrame:
+    """Ancestors of text leaves from an M without them: the parents and what is above these; the root is left out."""
+    up = store.edges.select("pid", "cid").join(leaves.select(F.col("node_id").alias("cid")).distinct(), "cid").select(F.col("pid").alias("node_id"), F.col("cid").alias("desc"))
+    up = up.join(store.root().select("node_id"), "node_id", "left_anti")
+    above = up.join(reach.withColumnRenamed("desc", "node_id"), "node_id").select("anc", "desc")
+    return up.select(F.col("node_id").alias("anc"), "desc").unionByName(above).distinct()
+
+
 def bitmaps(reach: DataFrame, topo: DataFrame) -> DataFrame:
     """(anc, bucket, bits): descendants' positions as bitmaps of Spark's bucket size."""
     p = reach.join(topo.select(F.col("node_id").alias("desc"), "pos"), "desc")
@@ -78,13 +127,13 @@ def descendants(reach: DataFrame, ids: DataFrame, or_self: bool = False) -> Data
 def search(edges: DataFrame, ids: DataFrame, up: bool = False) -> DataFrame:
     """Nodes below (or above) ids, themselves included, by a frontier with a visited set: no M needed."""
     a, b = ("cid", "pid") if up else ("pid", "cid")
-    seen = front = settle(ids.select("node_id").distinct(), "bfs")
+    seen = front = small(ids.select("node_id").distinct(), "bfs")
     while True:
         step = edges.select(F.col(a).alias("node_id"), b).join(front, "node_id").select(F.col(b).alias("node_id")).distinct()
-        front = settle(step.join(seen, "node_id", "left_anti"), "bfs")
+        front = lean(step.join(seen, "node_id", "left_anti"), "bfs", front)
         if is_empty(front):
             return seen
-        seen = settle(seen.unionByName(front), "bfs")
+        seen = seen.unionByName(front)
 
 
 def aux_stats(store: ViewStore, reach: DataFrame) -> DataFrame:

@@ -7,7 +7,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from dagview.session import is_empty, settle
+from dagview.session import is_empty, small
 from dagview.store import EDGE, ViewStore
 from dagview.update.plan import Rejected
 from dagview.viewdef import BaseTable, ViewDef
@@ -63,7 +63,7 @@ def candidates(store: ViewStore, dv: DataFrame, mode: str = "strict", kept: Data
 
 def choose(cand: DataFrame, how: str, priority: list[str]) -> DataFrame:
     """(tbl, key). all: every candidate; priority: for each edge the first table of the list, then the least key;
-    greedy: repeatedly the tuple that serves most edges still without one."""
+    greedy: repeatedly tuples that serve most edges still without one."""
     if how == "all":
         return cand.select("tbl", "key").distinct()
     rank = F.coalesce(F.array_position(F.array(*map(F.lit, priority)), F.col("tbl")), F.lit(0))
@@ -71,37 +71,38 @@ def choose(cand: DataFrame, how: str, priority: list[str]) -> DataFrame:
     if how == "priority":
         first = Window.partitionBy(*EDGE).orderBy(rank, "tbl", "key")
         return cand.withColumn("r", F.row_number().over(first)).where("r = 1").select("tbl", "key").distinct()
-    left, taken = settle(cand, "greedy"), None
+    left, taken = small(cand.distinct(), "greedy"), None
     while not is_empty(left):
-        best = left.groupBy("tbl", "key").agg(F.count("*").alias("n")).orderBy(F.desc("n"), rank, "tbl", "key").limit(1).select("tbl", "key")
-        best = settle(best, "best")
-        taken = best if taken is None else taken.unionByName(best)
-        left = settle(left.join(left.join(best, ["tbl", "key"], "left_semi").select(*EDGE).distinct(), EDGE, "left_anti"), "greedy")
-    return taken
+        # A tuple is taken when no tuple of an edge it serves comes before it; so the rounds don't grow with the tuples taken.
+        n = left.groupBy("tbl", "key").agg(F.count("*").alias("n"))
+        order = F.struct((-F.col("n")).alias("n"), rank.alias("r"), "tbl", "key")
+        ranked = left.join(n, ["tbl", "key"]).withColumn("o", order)
+        first = ranked.groupBy(*EDGE).agg(F.min("o").alias("first"))
+        beaten = ranked.join(first, EDGE).where("first < o").select("tbl", "key").distinct()
+        best = small(n.select("tbl", "key").join(beaten, ["tbl", "key"], "left_anti"), "best")
+        taken = best if taken is None else small(taken.unionByName(best), "taken")
+        left = small(left.join(left.join(best, ["tbl", "key"], "left_semi").select(*EDGE).distinct(), EDGE, "left_anti"), "greedy")
+    return cand.select("tbl", "key").limit(0) if taken is None else taken
 
 
 def translate_deletes(store: ViewStore, dv: DataFrame, how: str = "priority", priority: list[str] | None = None, mode: str = "strict") -> DeletePlan:
     """Base deletions that remove exactly dv, or Rejected if an edge has no source of its own."""
-    dv = settle(dv.select(*EDGE, "src"), "dv")
+    dv = small(dv.select(*EDGE, "src"), "dv")
     kept = None
     if mode == "reachable":
         after = store.with_edges(store.nodes, store.edges.join(dv.select(*EDGE), EDGE, "left_anti"))
         kept = after.collected().edges
-    cand = settle(candidates(store, dv, mode, kept), "cand")
-    bare = dv.join(cand.select(*EDGE).distinct(), EDGE, "left_anti")
+    cand = small(candidates(store, dv, mode, kept), "cand")
+    bare = small(dv.join(cand.select(*EDGE).distinct(), EDGE, "left_anti"), "bare")
     if not is_empty(bare):
         raise Rejected("no source of its own: " + str([tuple(r) for r in bare.select("ptype", "ctype").distinct().collect()]))
-    return DeletePlan(cand, settle(choose(cand, how, priority or ["prereq", "enroll", "H", "supplies"]), "dr"))
+    return DeletePlan(cand, small(choose(cand, how, priority or ["prereq", "enroll", "H", "supplies"]), "dr"))
 
 
 def apply_deletes(base: dict[str, BaseTable], dr: DataFrame) -> dict[str, BaseTable]:
-    """Base tables without the deleted tuples, as overlays: nothing is written where they come from."""
-    out = {}
-    for name, t in base.items():
-        gone = dr.where(F.col("tbl") == name).select(F.col("key").alias("__key"))
-        own = t.df.withColumn("__key", F.concat_ws("|", *[F.col(k).cast("string") for k in t.key]))
-        out[name] = BaseTable(own.join(gone, "__key", "left_anti").drop("__key"), t.key)
-    return out
+    """Base tables without the deleted tuples, as overlays; tables that lose nothing stay the same objects."""
+    touched = [r["tbl"] for r in dr.select("tbl").distinct().collect()]
+    return base | {n: base[n].without(dr.where(F.col("tbl") == n).select("key")) for n in touched}
 
 
 def verify(store: ViewStore, dv: DataFrame, base_after: dict[str, BaseTable], nodes: DataFrame | None = None) -> int:

@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterator
 
 import pandas as pd
+import pyarrow as pa
+from pyarrow import fs
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 
@@ -15,7 +19,11 @@ class _Part(InputPartition):
 
 
 class StoredView(DataSource):
-    """Options: path (a saved store on a file system Python can open), part (edges or nodes keys)."""
+    """Options: path, a saved store in any file system that Arrow opens (a plain path, file://, hdfs://, s3://, gs://).
+
+    Spark's own file systems serve the same tables through ViewStore.load; this source is for SQL users who want the
+    edges of the version that is current when they ask, under one name.
+    """
 
     @classmethod
     def name(cls) -> str:
@@ -30,26 +38,26 @@ class StoredView(DataSource):
 
 class _Reader(DataSourceReader):
     def __init__(self, path: str):
-        self.path = path.removeprefix("file://")
+        self.path = re.sub(r"^file:/+", "/", path)
 
     def partitions(self) -> list[InputPartition]:
-        import pathlib
-
         import pyarrow.parquet as pq
 
-        current = next(pathlib.Path(self.path, "current").glob("*.parquet"))
-        version = pq.read_table(current).column("version")[0].as_py()
-        return [_Part(str(f)) for f in sorted(pathlib.Path(self.path, version, "edges").rglob("*.parquet"))]
-
-    def read(self, partition: _Part) -> Iterator[tuple]:
-        import pathlib
+        system, root = fs.FileSystem.from_uri(self.path) if "://" in self.path else (fs.LocalFileSystem(), self.path)
+        found = lambda p: sorted(f.path for f in system.get_file_info(fs.FileSelector(p, recursive=True)) if f.path.endswith(".parquet"))
+        rows = [r for f in found(f"{root}/current") for r in pq.read_table(f, filesystem=system).select(["seq", "version"]).to_pylist()]
+        version = max(rows, key=lambda r: r["seq"])["version"]
+        return [_Part(f) for f in found(f"{root}/{version}/edges")]
 
+    def read(self, partition: _Part) -> Iterator[pa.RecordBatch]:
         import pyarrow.parquet as pq
 
-        keys = dict(p.split("=", 1) for p in pathlib.Path(partition.file).parts if "=" in p)
-        for batch in pq.ParquetFile(partition.file).iter_batches(columns=["pid", "cid"]):
-            for pid, cid in zip(batch.column("pid").to_pylist(), batch.column("cid").to_pylist(), strict=True):
-                yield keys["ptype"], pid, keys["ctype"], cid
+        system = fs.FileSystem.from_uri(self.path)[0] if "://" in self.path else fs.LocalFileSystem()
+        keys = dict(p.split("=", 1) for p in partition.file.split("/") if "=" in p)
+        with system.open_input_file(partition.file) as f:
+            for b in pq.ParquetFile(f).iter_batches(columns=["pid", "cid"]):
+                names = [pa.array([keys[c]] * b.num_rows, pa.string()) for c in ("ptype", "ctype")]
+                yield pa.RecordBatch.from_arrays([names[0], b.column("pid"), names[1], b.column("cid")], ["ptype", "pid", "ctype", "cid"])
 
 
 def register(spark: SparkSession) -> None:
@@ -97,6 +105,32 @@ def dom_nodes(pages: DataFrame) -> DataFrame:
 
 def write_changes(dr: DataFrame, path: str, op: str) -> None:
     """Base changes as rows (op, tbl, key), one folder a table."""
-    from pyspark.sql import functions as F
-
     dr.select(F.lit(op).alias("op"), "tbl", "key").write.mode("append").partitionBy("tbl").json(path)
+
+
+def read_changes(spark: SparkSession, path: str) -> DataFrame:
+    return spark.read.schema("op string, key string, tbl string").json(path).select("op", "tbl", "key")
+
+
+def read_records(spark: SparkSession, path: str, fmt: str, schema: str, row_tag: str = "row") -> DataFrame:
+    """A base relation from CSV (with a header), JSON lines, XML or Parquet; rows that don't fit the schema are an error."""
+    reader = spark.read.schema(schema)
+    if fmt == "parquet":
+        return reader.parquet(path)
+    if fmt not in ("csv", "json", "xml"):
+        raise ValueError(f"no such format: {fmt}")
+    reader = reader.option("mode", "FAILFAST")
+    if fmt == "csv":
+        reader = reader.option("header", "true").option("multiLine", "true").option("escape", '"')
+    if fmt == "xml":
+        reader = reader.option("rowTag", row_tag)
+    return reader.format(fmt).load(path)
+
+
+def write_records(df: DataFrame, path: str, fmt: str, row_tag: str = "row") -> None:
+    writer = df.write.format(fmt)
+    if fmt == "csv":
+        writer = writer.option("header", "true").option("escape", '"')
+    if fmt == "xml":
+        writer = writer.option("rowTag", row_tag)
+    writer.save(path)

@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+import json
+from collections.abc import Callable, Iterator
+from dataclasses import dataclass, field
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from dagview.session import shared_dir
 
@@ -51,3 +55,71 @@ def run_batches(stream: DataFrame, handle: Callable[[str, DataFrame, int], None]
 
     path = f"{shared_dir(stream.sparkSession)}/cp-{name}"
     stream.writeStream.foreachBatch(one).option("checkpointLocation", path).trigger(availableNow=True).start().awaitTermination()
+
+
+@dataclass
+class StreamReport:
+    """What a stream of updates did to an engine; late: rows behind the watermark, which de-duplication drops."""
+
+    batches: int = 0
+    applied: int = 0
+    rejected: int = 0
+    nothing: int = 0
+    rows: int = 0
+    late: int = 0
+    reasons: list[str] = field(default_factory=list)
+
+
+def last_by_target(rows: DataFrame, target: str = "user_id") -> DataFrame:
+    """The last update of each target in a micro-batch: earlier ones of the same target have no effect left."""
+    return rows.groupBy(target).agg(F.max_by("kind", F.struct("ts", "event_id")).alias("kind"))
+
+
+def run_engine(
+    stream: DataFrame, engine, to_delete: Callable[[list], list[str]], to_insert: Callable[[list], list], name: str, target: str = "user_id", key: str = "event_id"
+) -> StreamReport:
+    """Drive an engine by a stream: each micro-batch, without repeated events, is one group of deletions and one of insertions.
+
+    to_delete and to_insert make updates of the targets of a micro-batch, which its trigger bounds; a group is applied
+    or refused as a whole. Events behind the watermark are dropped by the de-duplication and counted as late.
+    """
+    report = StreamReport()
+
+    def note(rep) -> None:
+        setattr(report, rep.status, getattr(report, rep.status) + 1)
+        if rep.reason:
+            report.reasons.append(rep.reason)
+
+    def one(batch: DataFrame, number: int) -> None:
+        report.batches += 1
+        rows = last_by_target(batch, target).collect()
+        report.rows += len(rows)
+        gone, come = ([r[target] for r in rows if r["kind"] == k] for k in ("delete", "insert"))
+        if gone and (updates := to_delete(sorted(gone))):
+            note(engine.delete_group(updates))
+        if come and (updates := to_insert(sorted(come))):
+            note(engine.insert_group(updates))
+
+    path = f"{shared_dir(stream.sparkSession)}/cp-{name}"
+    q = stream.dropDuplicatesWithinWatermark([key]).writeStream.foreachBatch(one).option("checkpointLocation", path).trigger(availableNow=True).start()
+    q.awaitTermination()
+    report.late = sum(int(s.get("numRowsDroppedByWatermark", 0)) for p in q.recentProgress for s in (p if isinstance(p, dict) else json.loads(p.json)).get("stateOperators", []))
+    return report
+
+
+def latest_state(stream: DataFrame, target: str = "user_id") -> DataFrame:
+    """(target, kind, n) of every target's last operation and how many it has had, kept in the state store across batches."""
+
+    def step(key: tuple, pdfs: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        at, event, kind, n = state.get if state.exists else (pd.Timestamp(0), -1, "", 0)
+        for pdf in pdfs:
+            n += len(pdf)
+            row = pdf.sort_values(["ts", "event_id"]).iloc[-1]
+            if (row["ts"], row["event_id"]) > (pd.Timestamp(at), event):
+                at, event, kind = row["ts"], int(row["event_id"]), row["kind"]
+        state.update((pd.Timestamp(at).to_pydatetime(), event, kind, n))
+        yield pd.DataFrame({target: [key[0]], "kind": [kind], "n": [n]})
+
+    kind = dict(stream.dtypes)[target]
+    grouped = stream.select(target, "ts", "event_id", "kind").groupBy(target)
+    return grouped.applyInPandasWithState(step, f"{target} {kind}, kind string, n long", "at timestamp, event long, kind string, n long", "update", GroupStateTimeout.NoTimeout)

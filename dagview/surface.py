@@ -65,6 +65,39 @@ def store_snapshot(s, d):
     return Q.nodes_of(back, back.nodes)
 
 
+@query("store_indexes", Q.sql_of("geo", "SELECT (SELECT count(*) FROM N) AS n_levels, (SELECT count(*) FROM R) AS n_pairs", closure=True))
+def store_indexes(s, d):
+    """A snapshot with L and M, saved twice; the later version counts."""
+    st = Q.store(s, d, "geo")
+    path = f"{shared_dir(s)}/view-{uuid.uuid4().hex}"
+    st.save(path)
+    st.save(path, Q.levels(s, d, "geo"), Q.reach(s, d, "geo"))
+    levels, reach = st.load_indexes(s, path)
+    return s.createDataFrame([(levels.count(), reach.count())], "n_levels long, n_pairs long")
+
+
+def _through(fmt):
+    def run(s, d):
+        path = f"{shared_dir(s)}/{fmt}-{uuid.uuid4().hex}"
+        stored_view.write_records(table(s, d, "part").select("p_partkey", "p_name", "p_brand", "p_size"), path, fmt)
+        return stored_view.read_records(s, path, fmt, "p_partkey bigint, p_name string, p_brand string, p_size int")
+
+    return run
+
+
+for _fmt in ("csv", "json", "xml"):
+    QUERIES[f"scan_{_fmt}"] = _through(_fmt)
+    SQL[f"scan_{_fmt}"] = "SELECT p_partkey, p_name, p_brand, p_size FROM part"
+
+
+@query("sink_changes", Q.SQL["w2_dr_delete"].replace("SELECT DISTINCT 'H' AS tbl", "SELECT DISTINCT 'delete' AS op, 'H' AS tbl"))
+def sink_changes(s, d):
+    """Base changes written as rows and read again."""
+    path = f"{shared_dir(s)}/changes-{uuid.uuid4().hex}"
+    stored_view.write_changes(Q.QUERIES["w2_dr_delete"](s, d), path, "delete")
+    return stored_view.read_changes(s, path)
+
+
 @query("crawl_nodes")
 def crawl_nodes(s, d):
     return stored_view.dom_nodes(table(s, d, "pages")).groupBy("tag").agg(F.count("*").alias("n"))
@@ -86,6 +119,11 @@ def join_inner(s, d):
     return table(s, d, "customer").join(F.broadcast(table(s, d, "nation")), F.col("c_nationkey") == F.col("n_nationkey")).select("c_custkey", "n_name")
 
 
+for _hint in ("merge", "shuffle_hash"):
+    QUERIES[f"join_{_hint}"] = lambda s, d, h=_hint: table(s, d, "customer").join(table(s, d, "nation").hint(h), F.col("c_nationkey") == F.col("n_nationkey")).select("c_custkey", "n_name")
+    SQL[f"join_{_hint}"] = SQL["join_inner"]
+
+
 @query("join_semi", links("SELECT c1 FROM CU WHERE c1 IN (SELECT h2 FROM L)"))
 def join_semi(s, d):
     return Q.MAKE["order"](s, d)[1]["CU"].df.select("c1").join(_edges(s, d).select(F.col("h2").alias("c1")), "c1", "left_semi")
@@ -234,6 +272,23 @@ def subquery_exists(s, d):
     return s.sql("SELECT c1 FROM surface_cu WHERE EXISTS (SELECT 1 FROM surface_links WHERE h1 = c1)")
 
 
+_TOP2 = "SELECT c1, x.h2 FROM {c} c, LATERAL (SELECT h2 FROM {l} l WHERE l.h1 = c.c1 ORDER BY h2 LIMIT 2) x"
+
+
+@query("subquery_lateral", links(_TOP2.format(c="CU", l="L")))
+def subquery_lateral(s, d):
+    """The first two children of each parent by a lateral join."""
+    Q.MAKE["order"](s, d)[1]["CU"].df.createOrReplaceTempView("surface_cu")
+    _edges(s, d).createOrReplaceTempView("surface_links")
+    return s.sql(_TOP2.format(c="surface_cu", l="surface_links"))
+
+
+@query("udaf_spread", links("SELECT h1, max(h2) - min(h2) AS spread FROM L GROUP BY h1"))
+def udaf_spread(s, d):
+    """A grouped aggregate in pandas."""
+    return _edges(s, d).groupBy("h1").agg(render.spread(F.col("h2")).alias("spread"))
+
+
 @query("udtf_steps", "SELECT * FROM (VALUES (0, 'desc', ''), (1, 'label', 'course'), (2, 'self', '.[prereq/course]'), (3, 'label', 'takenBy')) v(position, kind, detail)")
 def udtf_steps(s, d):
     render.register(s)
@@ -256,9 +311,11 @@ def expr_render(s, d):
 @query("sql_reaches", Q.sql_of("registrar", "SELECT DISTINCT uk, dk FROM R WHERE ut = 'course' AND dt = 'course'", closure=True))
 def sql_reaches(s, d):
     st = Q.store(s, d, "registrar")
+    key, m = st.view.node_key, Q.reach(s, d, "registrar")
     c = st.gen("course").select("node_id")
-    both = c.withColumnRenamed("node_id", "a").crossJoin(F.broadcast(c.withColumnRenamed("node_id", "b")))
-    return render.sql_reaches(both, Q.reach(s, d, "registrar"), "a", "b").select(st.view.node_key(F.col("a")).alias("uk"), st.view.node_key(F.col("b")).alias("dk"))
+    # Candidates come from M itself, cut to courses on both sides; no pair of courses is made that isn't asked for.
+    both = m.join(c.withColumnRenamed("node_id", "anc"), "anc", "left_semi").join(c.withColumnRenamed("node_id", "desc"), "desc", "left_semi").toDF("b", "a")
+    return render.sql_reaches(both, m, "a", "b").select(key(F.col("a")).alias("uk"), key(F.col("b")).alias("dk"))
 
 
 def _stream(s, d, make, mode="complete"):
@@ -291,3 +348,30 @@ def stream_updates(s, d):
 
     updates.run_batches(updates.as_updates(updates.event_stream(s, d)), handle, f"up-{uuid.uuid4().hex[:8]}")
     return s.createDataFrame(sorted(got.items()), "kind string, n bigint")
+
+
+_LAST = "ev AS (SELECT user_id, CASE event_type WHEN 'signup' THEN 'insert' ELSE 'delete' END AS kind, row_number() OVER (PARTITION BY user_id ORDER BY ts DESC, event_id DESC) AS r FROM events WHERE event_type IN ('signup', 'error'))"
+
+
+@query("stream_engine", Q.sql_of("registrar", "SELECT ck AS ssn FROM E WHERE pt = 'takenBy' AND pk = 11 AND ck NOT IN (SELECT user_id FROM ev WHERE r = 1 AND kind = 'delete') UNION SELECT user_id FROM ev WHERE r = 1 AND kind = 'insert'", more=_LAST))
+def stream_engine(s, d):
+    """events drive an engine: error takes a user's enrolments away, signup enrols a user in one course."""
+    from dagview.engine import Engine
+
+    engine = Engine(*Q.MAKE["registrar"](s, d))
+
+    def inserts(ids):
+        known = {r["ssn"]: r["name"] for r in engine.store.base["student"].df.where(F.col("ssn").isin(ids)).collect()}
+        return [Q.Update("insert", Q.parse_xpath("course[cno='11']/takenBy"), "student", (("ssn", i), ("name", known.get(i, f"user {i}")))) for i in ids]
+
+    updates.run_engine(updates.as_updates(updates.event_stream(s, d)), engine, lambda ids: [f"delete //takenBy/student[ssn='{i}']" for i in ids], inserts, f"en-{uuid.uuid4().hex[:8]}")
+    st = engine.store
+    return st.edge("takenBy", "student").where(st.view.node_key(F.col("pid")) == 11).select(st.view.node_key(F.col("cid")).alias("ssn"))
+
+
+@query("stream_state", "SELECT user_id, max_by(kind, o) AS kind, count(*) AS n FROM (SELECT user_id, CASE event_type WHEN 'signup' THEN 'insert' ELSE 'delete' END AS kind, epoch_us(ts) * 1000000 + event_id AS o FROM events WHERE event_type IN ('signup', 'error')) GROUP BY user_id")
+def stream_state(s, d):
+    """Every user's last operation and their number, in keyed state."""
+    s.conf.set("spark.sql.session.timeZone", "UTC")
+    name = f"ls_{uuid.uuid4().hex[:8]}"
+    return updates.drain(updates.latest_state(updates.as_updates(updates.event_stream(s, d))), name, "update").groupBy("user_id").agg(F.max_by("kind", "n").alias("kind"), F.max("n").alias("n"))

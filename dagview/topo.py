@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from dagview.session import is_empty, settle
+from dagview.session import forget, is_empty, lean, settle
 from dagview.store import ViewStore
 
 
@@ -15,31 +17,36 @@ class CycleError(ValueError):
 
 def heights(nodes: DataFrame, edges: DataFrame) -> DataFrame:
     """(node_id, height): 0 at leaves, else one more than the highest child. One round a level; a cycle is an error."""
-    left = settle(edges.select("pid", "cid"), "topo")
-    done = nodes.select("node_id").join(left.select(F.col("pid").alias("node_id")), "node_id", "left_anti").distinct()
-    fresh = settle(done.withColumn("height", F.lit(0)), "topo")
+    left = lean(edges.select("pid", "cid"), "topo", edges)
+    fresh = lean(nodes.select("node_id").join(left.select(F.col("pid").alias("node_id")), "node_id", "left_anti").distinct().withColumn("height", F.lit(0)), "topo", left, nodes)
     parts, h = [fresh], 0
     while not is_empty(left):
         h += 1
-        rest = settle(left.join(fresh.select(F.col("node_id").alias("cid")), "cid", "left_anti"), "topo")
+        rest = lean(left.join(fresh.select(F.col("node_id").alias("cid")), "cid", "left_anti"), "topo", left)
         up = left.select(F.col("pid").alias("node_id")).distinct().join(rest.select(F.col("pid").alias("node_id")), "node_id", "left_anti")
-        fresh = settle(up.withColumn("height", F.lit(h)), "topo")
+        fresh = lean(up.withColumn("height", F.lit(h)), "topo", left)
         if is_empty(fresh):
             raise CycleError("nodes on or above a cycle: " + str([r["pid"] for r in rest.select("pid").distinct().limit(5).collect()]))
         parts.append(fresh)
+        forget(left)
         left = rest
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    return settle(out, "topo")
+    out = settle(reduce(DataFrame.unionByName, parts), "topo")
+    forget(*parts)
+    return out
 
 
 def positions(levels: DataFrame) -> DataFrame:
-    """(node_id, height, pos): dense positions of (height, id): ranks inside heights plus the sizes of lower ones."""
-    per = levels.groupBy("height").agg(F.count("*").alias("n"))
-    below = per.select("height", (F.sum("n").over(Window.orderBy("height")) - F.col("n")).alias("before"))
-    rank = F.row_number().over(Window.partitionBy("height").orderBy("node_id")) - 1
-    return levels.withColumn("r", rank).join(F.broadcast(below), "height").select("node_id", "height", (F.col("before") + F.col("r")).alias("pos"))
+    """(node_id, height, pos): dense positions of (height, id), by ranges of that order and the sizes of lower ranges.
+
+    No window holds a height: leaves, which are most nodes, are spread over as many ranges as all others.
+    """
+    parts = levels.select("node_id", "height").repartitionByRange("height", "node_id").sortWithinPartitions("height", "node_id")
+    placed = settle(parts.withColumn("place", F.monotonically_increasing_id()), "places")
+    mine = F.col("place").bitwiseAND(F.lit((1 << 33) - 1))
+    sizes = placed.groupBy(F.shiftright("place", 33).alias("part")).agg(F.count("*").alias("n"))
+    # One row a partition of the range sort, however many nodes there are.
+    below = sizes.select("part", (F.sum("n").over(Window.orderBy("part")) - F.col("n")).alias("before"))
+    return placed.withColumn("part", F.shiftright("place", 33)).join(F.broadcast(below), "part").select("node_id", "height", (F.col("before") + mine).alias("pos"))
 
 
 def topological_order(store: ViewStore) -> DataFrame:

@@ -2,27 +2,71 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from dagview.schema import Dtd
+from dagview.session import settle, small
 
 CODE_SHIFT = 56
 
 
 @dataclass(frozen=True)
 class BaseTable:
-    """A base relation; its key columns hold no nulls."""
+    """A base relation; its key columns hold no nulls. Changes are overlays: `without` and `plus` keep the tuples that
+    have gone and come beside the relation as it was, so that an update costs its own size."""
 
     df: DataFrame
     key: tuple[str, ...]
+    origin: DataFrame | None = None
+    gone: DataFrame | None = None
+    added: DataFrame | None = None
 
     def duplicate_keys(self) -> DataFrame:
         return self.df.groupBy(*self.key).count().where("count > 1")
 
+    def check(self, name: str) -> None:
+        """Refuse null and repeated keys: a tuple is named by its key throughout."""
+        null = reduce(lambda a, b: a | b, [F.col(k).isNull() for k in self.key])
+        bad = self.df.groupBy(*self.key).count().where(null | (F.col("count") > 1)).first()
+        if bad is not None:
+            raise ValueError(f"{name} has null or repeated keys: {[bad[k] for k in self.key]}")
+
+    def key_text(self) -> Column:
+        return F.concat_ws("|", *[F.col(k).cast("string") for k in self.key])
+
+    def _overlay(self, gone: DataFrame | None, added: DataFrame | None) -> BaseTable:
+        origin = self.df if self.origin is None else self.origin
+        df = origin
+        if gone is not None:
+            df = origin.withColumn("__key", self.key_text()).join(gone, "__key", "left_anti").drop("__key")
+        return BaseTable(df if added is None else df.unionByName(added), self.key, origin, gone, added)
+
+    def without(self, keys: DataFrame) -> BaseTable:
+        """keys(key): texts of the keys that go."""
+        keys = keys.select(F.col("key").alias("__key"))
+        added = self.added
+        if added is not None:
+            added = small(added.withColumn("__key", self.key_text()).join(keys, "__key", "left_anti").drop("__key"), "added")
+        return self._overlay(small((keys if self.gone is None else self.gone.unionByName(keys)).distinct(), "gone"), added)
+
+    def plus(self, rows: DataFrame) -> BaseTable:
+        """rows: tuples whose keys aren't there."""
+        rows = rows.select(*self.df.columns)
+        return self._overlay(self.gone, small(rows if self.added is None else self.added.unionByName(rows), "added"))
+
+
+def prepared(base: dict[str, BaseTable], check: bool = True) -> dict[str, BaseTable]:
+    """Base relations as written tables, made once and not again in each plan that reads them, their keys checked."""
+    out = {n: BaseTable(settle(t.df, f"base-{n}"), t.key) for n, t in base.items()}
+    if check:
+        for n, t in out.items():
+            t.check(n)
+    return out
+
 
 @dataclass(frozen=True)
 class SpjRule:
@@ -115,10 +159,28 @@ def gen_id_registry(tuples: DataFrame, known: DataFrame, cols: list[str]) -> Dat
     fresh = tuples.select(*cols).distinct().join(known, cols, "left_anti")
     start = known.agg(F.coalesce(F.max("node_id") + 1, F.lit(0)).alias("m")).first()["m"]
     parts = fresh.repartitionByRange(8, *cols).sortWithinPartitions(*cols).withColumn("part", F.spark_partition_id())
-    from dagview.session import settle
-
     parts = settle(parts.withColumn("place", F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1))), "registry")
     sizes = parts.groupBy("part").agg(F.max("place").alias("top"))
     offsets = sizes.alias("a").join(sizes.alias("b"), F.col("b.part") < F.col("a.part"), "left").groupBy("a.part").agg(F.coalesce(F.sum(F.col("b.top") + 1), F.lit(0)).alias("off"))
     numbered = parts.join(offsets, "part").select(*cols, (F.col("place") + F.col("off") + start).cast("bigint").alias("node_id"))
     return known.select(*cols, "node_id").unionByName(numbered)
+
+
+def extend_keys(view: ViewDef, base: dict[str, BaseTable], missing: list[tuple[str, str, str]]) -> ViewDef:
+    """The view with the keys of `missing` (parent, child, table alias) shown by the child, which makes its rules key
+    preserving. Ids become digests, since what was one child may now be several."""
+    attrs = {t: dict(c) for t, c in view.attrs.items()}
+    rules = dict(view.rules)
+    for a, b, alias in missing:
+        name = dict(rules[a, b].tables)[alias]
+        kinds = dict(base[name].df.dtypes)
+        for k in base[name].key:
+            col = f"{alias}_{k}"
+            attrs[b][col] = kinds[k]
+            for (p, c), rule in list(rules.items()):
+                if c == b:
+                    shown = f"{alias}.{k}" if (p, c) == (a, b) else None
+                    if shown is None:
+                        raise ValueError(f"{b} is made by several rules; show the key of {name} in each of them")
+                    rules[p, c] = replace(rule, select=rule.select | {col: shown})
+    return replace(view, attrs=attrs, rules=rules, ids="digest")

@@ -5,22 +5,27 @@ Ten operations a class; targets are the first that fit in even steps of the key
 
 from __future__ import annotations
 
+import math
 import time
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from dagview import publish as pub
 from dagview import queries as Q
+from dagview import reach as R
 from dagview import topo as T
 from dagview import worlds as W
+from dagview.delta import Kept
 from dagview.maintain import maintain
+from dagview.measure import measured
 from dagview.reach import closure_by_levels
 from dagview.relational import deletions, insertions
-from dagview.session import settle
-from dagview.store import ViewStore
-from dagview.update.plan import Rejected, parse_update, plan_delete, plan_insert
+from dagview.session import is_empty, scratch, size_of
+from dagview.store import EDGE, ViewStore
+from dagview.update.plan import Rejected, parse_update, plan_delete, plan_insert, totals
+from dagview.viewdef import prepared
 from dagview.xpath.evaluate import evaluate
 
 QUERIES: dict = {}
@@ -29,15 +34,24 @@ SQL: dict[str, str] = {}
 
 @dataclass
 class World:
-    """A published view with L and M, and the seconds it took to get each."""
+    """A published view with L and M, the seconds it took to get each, and its relations as an engine keeps them."""
 
     store: ViewStore
     levels: DataFrame
     reach: DataFrame
     s: dict[str, float] = field(default_factory=dict)
+    holes: bool = False
 
+    def __post_init__(self):
+        self.kept = {
+            "nodes": Kept.of(self.store.nodes, "node_id"), "edges": Kept.of(self.store.edges, *EDGE),
+            "levels": Kept.of(self.levels, "node_id"), "reach": Kept.of(self.reach, "anc", "desc", clustered="desc"),
+        }
+        self.reach = self.kept["reach"].now()
 
-def build(view, base) -> World:
+
+def build(view, base, holes: bool = False) -> World:
+    base = prepared(base)
     t0 = time.perf_counter()
     store = pub.publish(view, base)
     t1 = time.perf_counter()
@@ -45,7 +59,7 @@ def build(view, base) -> World:
     t2 = time.perf_counter()
     reach = closure_by_levels(store.edges, levels)
     t3 = time.perf_counter()
-    return World(store, levels, reach, {"publish": t1 - t0, "recompute_l": t2 - t1, "recompute_m": t3 - t2})
+    return World(store, levels, reach, {"publish": t1 - t0, "recompute_l": t2 - t1, "recompute_m": t3 - t2}, holes)
 
 
 def links(w: World, count: int = 10) -> list[tuple[int, int]]:
@@ -69,54 +83,90 @@ def operations(w: World, kind: str) -> dict[str, list[str]]:
             out["W2"].append(f"delete c[c1='{k}']/sub/c[c1='{j}']")
             out["W3"].append(f"delete c[c1='{k}' and sub/c[c1='{j}']]/sub/c")
         else:
-            t = max(j, k) + 1
+            t = new_key(k) if w.holes else max(j, k) + 1
             out["W1"].append(f"insert (c, c1={t}) into //c[c1='{k}']/sub")
             out["W2"].append(f"insert (c, c1={t}) into c[c1='{k}']/sub")
             out["W3"].append(f"insert (c, c1={t}) into c[c1='{k}' and sub/c]/sub")
     return out
 
 
-def complete(w: World, text: str):
-    """An insertion's subtree root with the attributes its stored tuple has."""
-    from dataclasses import replace
+def new_key(k: int) -> int:
+    """The first key above k that the world with holes lacks."""
+    by, rest = W.HOLES
+    return k + 1 + (rest - k - 1) % by
+
 
+def complete(w: World, text: str, orders: DataFrame | None = None):
+    """An insertion's subtree root with the attributes its stored tuple has, or in the world with holes its F tuple names."""
     dx = parse_update(text)
     if dx.kind == "delete":
         return dx
     key = int(dict(dx.values)["c1"])
+    if w.holes:
+        row = w.store.base["F"].df.where(F.col("f1") == key).select(F.col("f1").alias("c1"), F.col("f3").alias("c3"), F.col("f4").alias("c4")).first()
+        return replace(dx, values=tuple(row.asDict().items()) if row else (("c1", key), ("c3", 1), ("c4", 1996)))
     row = w.store.base["CU"].df.where(F.col("c1") >= key).orderBy("c1").select("c1", "c3", "c4").first()
     return replace(dx, values=tuple(row.asDict().items()))
 
 
 def run_one(w: World, text: str) -> dict:
-    """Milliseconds of path evaluation, translation and maintenance of one update, and its sizes; nothing is changed."""
-    dx, out, at = complete(w, text), {"update_text": text, "status": "done"}, time.perf_counter()
+    """One update with all its parts carried out on the kept relations: (a) path, (b) translation and execution, (c) L and M.
+
+    The changed relations are let go, so that each operation starts from the same view.
+    """
+    dx, out = complete(w, text), {"update_text": text, "status": "done"}
+    at = time.perf_counter()
 
     def lap(name: str) -> None:
         nonlocal at
         out[name], at = round((time.perf_counter() - at) * 1000, 1), time.perf_counter()
 
-    res = evaluate(w.store, dx.steps, w.reach)
-    out["targets"], out["ep"] = res.r.count(), res.ep.count()
-    lap("ms_xpath")
-    plan = (plan_delete if dx.kind == "delete" else plan_insert)(w.store, dx, w.reach)
-    dv = settle(plan.dv, "dv")
-    out["dv"] = dv.count()
-    try:
+    with scratch():
+        res = evaluate(w.store, dx.steps, w.reach)
+        out["targets"], out["ep"] = size_of(res.r), size_of(res.ep)
+        lap("ms_xpath")
+        try:
+            plan = (plan_delete if dx.kind == "delete" else plan_insert)(w.store, dx, w.reach, res)
+        except Rejected as e:
+            lap("ms_translate")
+            return out | {"status": "rejected", "reason": str(e), "dv": 0, "dr": 0}
+        out["dv"] = size_of(plan.dv)
+        out |= {f"n_{k}": v for k, v in totals(plan).items() if k in ("tree_edges", "bound")}
+        lap("ms_plan")
+        try:
+            if dx.kind == "delete":
+                got = deletions.translate_deletes(w.store, plan.dv)
+                out["dr"] = size_of(got.dr)
+                deletions.apply_deletes(w.store.base, got.dr)
+            else:
+                got = insertions.translate_inserts(w.store, plan.dv, plan.nodes)
+                out |= {"status": got.status, "dr": got.size(), "clauses": got.clauses, "variables": got.variables, "queries": got.queries, "ms_code": got.ms.get("code", 0.0), "ms_solve": got.ms.get("solve", 0.0)}
+                insertions.apply_inserts(w.store.base, got.frames)
+        except Rejected as e:
+            out |= {"status": "rejected", "reason": str(e), "dr": 0}
+        lap("ms_relational")
+        if out["status"] == "done":
+            add, drop, nodes = w.store.changes(plan.dv, plan.nodes)
+            w.kept["edges"].change(None if is_empty(add) else add, None if is_empty(drop) else drop)
+            if nodes is not None and not is_empty(nodes):
+                w.kept["nodes"].change(nodes)
+        lap("ms_execute")
+        out["ms_translate"] = out["ms_plan"] + out["ms_relational"] + out["ms_execute"]
+        if out["status"] != "done":
+            return out
         if dx.kind == "delete":
-            out["dr"] = deletions.translate_deletes(w.store, dv).dr.count()
+            eff = maintain.on_delete(w.store, w.reach, w.levels, plan.dv)
+            out["lost_pairs"] = size_of(eff.lost)
+            w.kept["reach"].change(drop=eff.lost)
+            if not is_empty(eff.removed):
+                w.kept["levels"].change(drop=eff.removed)
         else:
-            got = insertions.translate_inserts(w.store, dv, plan.nodes)
-            out["status"], out["dr"] = got.status, sum(map(len, got.dr.values()))
-    except Rejected:
-        out["status"], out["dr"] = "rejected", 0
-    lap("ms_translate")
-    if dx.kind == "delete":
-        out["lost_pairs"] = maintain.on_delete(w.store, w.reach, w.levels, dv).lost.count()
-    else:
-        out["gained_pairs"] = maintain.reach_on_insert(w.reach, plan.tree_nodes, plan.tree_edges, plan.result.r).count()
-        maintain.heights_on_insert(w.levels, w.store.edges, dv, plan.nodes)
-    lap("ms_maintain")
+            new = maintain.on_insert(w.store, w.reach, w.levels, plan, plan.dv)
+            out["gained_pairs"] = size_of(new.gain)
+            w.kept["reach"].change(add=new.gain)
+            if not is_empty(new.levels):
+                w.kept["levels"].change(add=new.levels, drop=new.levels)
+        lap("ms_maintain")
     return out
 
 
@@ -125,13 +175,13 @@ def run_class(w: World, cls: str, kind: str, count: int = 10) -> list[dict]:
 
 
 def sat_rate(rows: list[dict]) -> float:
-    """Insertions that were translated, of all."""
+    """Insertions for which there is a translation, of all."""
     ins = [r for r in rows if r["kind"] == "insert"]
     return sum(r["status"] == "done" for r in ins) / len(ins) if ins else 0.0
 
 
-def _world(spark: SparkSession, d: str) -> World:
-    return World(Q.store(spark, d, "order"), Q.levels(spark, d, "order"), Q.reach(spark, d, "order"))
+def _world(spark: SparkSession, d: str, name: str = "order") -> World:
+    return Q.kept(spark, d, (name, "world"), lambda: World(Q.store(spark, d, name), Q.levels(spark, d, name), Q.reach(spark, d, name), holes=name == "holes"))
 
 
 def _frame(spark: SparkSession, rows: list[dict], cols: str) -> DataFrame:
@@ -139,12 +189,17 @@ def _frame(spark: SparkSession, rows: list[dict], cols: str) -> DataFrame:
     return spark.createDataFrame([[r.get(n) for n in names] for r in rows], cols)
 
 
+Q.MAKE["holes"] = lambda s, d: (W.order_view(), W.order_base(s, d, holes=True))
+MEASURES = "cls string, kind string, update_text string, status string, targets int, ep int, dv int, dr int, clauses int, variables int, queries int, ms_xpath double, ms_plan double, ms_relational double, ms_code double, ms_solve double, ms_execute double, ms_translate double, ms_maintain double"
+
+
 def _register() -> None:
     for cls in ("W1", "W2", "W3"):
         for kind in ("delete", "insert"):
 
             def run(spark, d, cls=cls, kind=kind):
-                return _frame(spark, run_class(_world(spark, d), cls, kind, 1), "cls string, kind string, status string, targets int, ep int, dv int, dr int, ms_xpath double, ms_translate double, ms_maintain double")
+                """All ten operations of the class."""
+                return _frame(spark, run_class(_world(spark, d), cls, kind), MEASURES)
 
             QUERIES[f"measures_{cls.lower()}_{kind}"] = run
 
@@ -152,6 +207,47 @@ def _register() -> None:
 _register()
 
 
+# insertions that need a formula
+_HOLES = f"c1 % {W.HOLES[0]} = {W.HOLES[1]}"
+# The ten operations in SQL: first links in even steps of the key range, and the next key that is missing.
+_HOLE_WORLD = (
+    Q.WORLDS["order"].replace("FROM orders),\nahead", f"FROM orders WHERE o_orderkey % {W.HOLES[0]} <> {W.HOLES[1]}),\nFA AS (SELECT o_orderkey AS f1, o_orderkey % 8 AS f2 FROM orders),\nahead")
+    .replace("FROM H JOIN CU ON c1 = h1 WHERE c2 = c1 % 8", "FROM H JOIN CU ON c1 = h1 WHERE c2 = c1 % 8 AND h2 IN (SELECT c1 FROM CU)")
+)
+_OPS = (
+    "L AS (SELECT pk AS k, ck AS j FROM E WHERE pt = 'sub'), B AS (SELECT min(k) AS lo, max(k) AS hi FROM L), "
+    "S AS (SELECT (k - lo) * 10 // (hi - lo + 1) AS step, min(k) AS k FROM L, B GROUP BY 1), "
+    f"O AS (SELECT k, k + 1 + (({W.HOLES[1]} - k - 1) % {W.HOLES[0]} + {W.HOLES[0]}) % {W.HOLES[0]} AS t FROM S), "
+    # Another parent would get the new node too, its F and H tuples being there; the node's own children come if its open column agrees with F.
+    "X AS (SELECT k, t, (SELECT count(*) FROM H JOIN CU ON c1 = h1 WHERE h2 = t AND h1 <> k AND c2 = c1 % 8) AS others, "
+    "(SELECT count(*) FROM H JOIN CU ON c1 = h2 JOIN FA ON f1 = h1 WHERE h1 = t) AS below, (SELECT count(*) FROM CU WHERE c1 = k AND c2 = c1 % 8) AS fits FROM O)"
+)
+
+
+def hole_inserts(spark: SparkSession, d: str) -> DataFrame:
+    """Ten insertions of tuples that the base lacks, into parents by value: outcome and size of the formula."""
+    rows = run_class(_world(spark, d, "holes"), "W2", "insert")
+    for r in rows:
+        r["k"], r["t"] = int(r["update_text"].split("c[c1='")[1].split("'")[0]), int(r["update_text"].split("c1=")[1].split(")")[0])
+    return _frame(spark, [r | {"clauses": r.get("clauses", 0) or 0, "variables": r.get("variables", 0) or 0} for r in rows], "k long, t long, status string, clauses int, variables int")
+
+
+QUERIES["hole_inserts"] = hole_inserts
+SQL["hole_inserts"] = (
+    f"WITH RECURSIVE {_HOLE_WORLD}, {_OPS} SELECT k, t, CASE WHEN others > 0 OR fits = 0 THEN 'rejected' ELSE 'done' END AS status, "
+    "CAST(CASE WHEN others > 0 OR fits = 0 OR below = 0 THEN 0 ELSE 3 END AS INTEGER) AS clauses, CAST(CASE WHEN others > 0 OR fits = 0 OR below = 0 THEN 0 ELSE 2 END AS INTEGER) AS variables FROM X"
+)
+
+
+def sat_success_rate(spark: SparkSession, d: str) -> DataFrame:
+    """(operations, translated, percent) of the insertions that need new base tuples, one class of ten."""
+    return hole_inserts(spark, d).agg(F.count("*").alias("operations"), F.sum((F.col("status") == "done").cast("long")).alias("translated"), F.round(100.0 * F.avg((F.col("status") == "done").cast("double")), 1).alias("percent"))
+
+
+QUERIES["sat_success_rate"] = sat_success_rate
+SQL["sat_success_rate"] = f"SELECT count(*) AS operations, CAST(count(*) FILTER (status = 'done') AS BIGINT) AS translated, round(100.0 * avg(CASE WHEN status = 'done' THEN 1.0 ELSE 0.0 END), 1) AS percent FROM ({SQL['hole_inserts']})"
+
+
 def measures_sizes(spark: SparkSession, d: str) -> DataFrame:
     """Sizes beside each other: rows of C, nodes, edges, pairs of M, shared c nodes, tree nodes."""
     w = _world(spark, d)
@@ -167,34 +263,222 @@ SQL["measures_sizes"] = Q.sql_of(
     closure=True, more=Q.PATHS,
 )
 
+PARTS = (4, 2, 1)
+
 
 def w4_sizes(spark: SparkSession, d: str) -> DataFrame:
     """The size sweep on key prefixes: nodes and edges published for a quarter, a half and all of C."""
     top = W.order_base(spark, d)["C"].df.agg(F.max("c1")).first()[0] + 1
     rows = []
-    for part in (4, 2, 1):
-        s = pub.publish(W.order_view(), W.order_base(spark, d, top // part))
+    for part in PARTS:
+        s = pub.publish(W.order_view(), prepared(W.order_base(spark, d, top // part), check=False))
         rows.append((part, s.edge("db", "c").count(), s.edge("sub", "c").count()))
     return spark.createDataFrame(rows, "part int, roots long, links long")
 
 
 QUERIES["w4_sizes"] = w4_sizes
+SQL["w4_sizes"] = Q.sql_of(
+    "order", "SELECT CAST(part AS INTEGER) AS part, (SELECT count(*) FROM CU WHERE c1 < top // part) AS roots, (SELECT count(*) FROM H JOIN CU ON c1 = h1 WHERE c2 = c1 % 8 AND h1 < top // part) AS links "
+    "FROM (VALUES (4), (2), (1)) v(part), (SELECT max(c1) + 1 AS top FROM CU)",
+)
+
+
+def scaling(spark: SparkSession, d: str, count: int = 10) -> list[dict]:
+    """Mean milliseconds of every part of every class at a quarter, a half and all of C."""
+    top = W.order_base(spark, d)["C"].df.agg(F.max("c1")).first()[0] + 1
+    out = []
+    for part in PARTS:
+        w = build(W.order_view(), W.order_base(spark, d, top // part))
+        n = w.store.edge("db", "c").count()
+        for cls in ("W1", "W2", "W3"):
+            for kind in ("delete", "insert"):
+                rows = [r for r in run_class(w, cls, kind, count) if r["status"] == "done"]
+                for p in ("ms_xpath", "ms_translate", "ms_maintain"):
+                    out.append({"cls": cls, "kind": kind, "part": p[3:], "c_rows": n, "ms": sum(r[p] for r in rows) / max(1, len(rows)), "operations": len(rows)})
+    return out
+
+
+def slope(points: list[tuple[float, float]]) -> float:
+    """The slope of the line through points on logarithmic scales: 1 is linear growth, 0 none."""
+    pts = [(math.log(x), math.log(y)) for x, y in points if x > 0 and y > 0]
+    mx, my = (sum(p[i] for p in pts) / len(pts) for i in (0, 1))
+    den = sum((x - mx) ** 2 for x, _ in pts)
+    return sum((x - mx) * (y - my) for x, y in pts) / den if den else 0.0
+
+
+def measures_scaling(spark: SparkSession, d: str) -> DataFrame:
+    """(cls, kind, part, slope): growth of the mean time with the rows of C; two operations a class and size (bench.py runs ten)."""
+    rows, groups = scaling(spark, d, 2), {}
+    for r in rows:
+        groups.setdefault((r["cls"], r["kind"], r["part"]), []).append((r["c_rows"], r["ms"]))
+    return spark.createDataFrame([(*k, round(slope(v), 3)) for k, v in groups.items()], "cls string, kind string, part string, slope double")
+
+
+QUERIES["measures_scaling"] = measures_scaling
+WIDTHS = (1, 10, 100, 1000)
+
+
+def _wide(keys: list[int], width: int) -> str:
+    return "//c[" + " or ".join(f"c1='{k}'" for k in keys[:width]) + "]/sub/c"
+
+
+def _parents(w: World) -> list[int]:
+    key = w.store.view.node_key(F.col("pid")).alias("k")
+    return [r["k"] for r in w.store.edge("sub", "c").select(key).distinct().orderBy("k").limit(max(WIDTHS)).collect()]
 
 
 def w5_sweep(spark: SparkSession, d: str) -> DataFrame:
-    """E_p and targets of disjunctions that grow tenfold."""
+    """E_p and targets of disjunctions that grow tenfold, by both plans for filters."""
     w = _world(spark, d)
-    keys = [r["k"] for r in w.store.edge("sub", "c").select(w.store.view.node_key(F.col("pid")).alias("k")).distinct().orderBy("k").limit(100).collect()]
-    rows = []
-    for width in (1, 10, 100):
-        path = "//c[" + " or ".join(f"c1='{k}'" for k in keys[:width]) + "]/sub/c"
-        res = evaluate(w.store, path, w.reach, "levels", w.levels) if width == 1 else evaluate(w.store, path, w.reach)
-        rows.append((width, res.r.count(), res.ep.count()))
-    return spark.createDataFrame(rows, "width int, targets long, ep long")
+    keys, rows = _parents(w), []
+    for width in WIDTHS:
+        for how in ("joins", "levels"):
+            res = evaluate(w.store, _wide(keys, width), w.reach, how, w.levels)
+            rows.append((how, width, size_of(res.r), size_of(res.ep)))
+    return spark.createDataFrame(rows, "how string, width int, targets long, ep long")
 
 
 QUERIES["w5_sweep"] = w5_sweep
-_FIRST = "K AS (SELECT DISTINCT pk FROM E WHERE pt = 'sub' ORDER BY pk LIMIT 100), K2 AS (SELECT pk, row_number() OVER (ORDER BY pk) AS i FROM K)"
+_FIRST = f"K AS (SELECT DISTINCT pk FROM E WHERE pt = 'sub' ORDER BY pk LIMIT {max(WIDTHS)}), K2 AS (SELECT pk, row_number() OVER (ORDER BY pk) AS i FROM K)"
 SQL["w5_sweep"] = Q.sql_of(
-    "order", "SELECT CAST(width AS INTEGER) AS width, count(DISTINCT ck) AS targets, count(*) AS ep FROM (VALUES (1), (10), (100)) v(width) JOIN K2 ON i <= width JOIN E USING (pk) WHERE pt = 'sub' GROUP BY width", more=_FIRST
+    "order", f"SELECT how, CAST(width AS INTEGER) AS width, count(DISTINCT ck) AS targets, count(*) AS ep FROM (VALUES {', '.join(f'({x})' for x in WIDTHS)}) v(width), (VALUES ('joins'), ('levels')) h(how) JOIN K2 ON i <= width JOIN E USING (pk) WHERE pt = 'sub' GROUP BY ALL", more=_FIRST
+)
+
+
+def measures_w5(spark: SparkSession, d: str) -> DataFrame:
+    """Times against |E_p| (deletions) and |r[p]| (insertions of one leaf), all parts of each update carried out."""
+    w = _world(spark, d)
+    keys, rows, top = _parents(w), [], Q._top(spark, d)
+    for width in WIDTHS:
+        rows.append(run_one(w, f"delete {_wide(keys, width)}") | {"kind": "delete", "cls": f"width {width}"})
+        rows.append(run_one(w, f"insert (c, c1={top}) into {_wide(keys, width)[:-2]}") | {"kind": "insert", "cls": f"width {width}"})
+    return _frame(spark, rows, MEASURES)
+
+
+QUERIES["measures_w5"] = measures_w5
+QUANTILES = (0.0, 0.5, 0.9, 1.0)
+_QUANT = "D AS (SELECT k, coalesce(n, 0) AS n, row_number() OVER (ORDER BY coalesce(n, 0), k) - 1 AS i, count(*) OVER () AS m FROM (SELECT k FROM N WHERE t = 'c') LEFT JOIN (SELECT uk AS k, count(*) AS n FROM R WHERE ut = 'c' GROUP BY uk) USING (k))"
+
+
+def by_quantile(spark: SparkSession, d: str) -> list[tuple[float, int, int]]:
+    """(quantile, key, descendants) of c nodes ranked by how much is below them."""
+    w = _world(spark, d)
+    below = w.reach.groupBy(F.col("anc").alias("node_id")).agg(F.count("*").alias("n"))
+    ranked = w.store.gen("c").join(below, "node_id", "left").select("c1", F.coalesce("n", F.lit(0)).alias("n"))
+    total = ranked.count()
+    want = {int(q * (total - 1)): q for q in QUANTILES}
+    order = T.positions(ranked.select(F.col("c1").alias("node_id"), F.col("n").alias("height")))
+    rows = order.where(F.col("pos").isin([*want])).collect()
+    return sorted((want[r["pos"]], r["node_id"], r["height"]) for r in rows)
+
+
+def w6_insert_sweep(spark: SparkSession, d: str) -> DataFrame:
+    """Insertion of stored subtrees of growing size under the first order: edges added and pairs gained."""
+    w, rows = _world(spark, d), []
+    lowest = w.store.gen("c").agg(F.min("c1")).first()[0]
+    for q, key, n in by_quantile(spark, d):
+        if key == lowest:
+            rows.append({"q": q, "k": key, "below": n, "dv": 0, "gained": 0})
+            continue
+        r = run_one(w, f"insert (c, c1={key}) into c[c1='{lowest}']/sub")
+        rows.append({"q": q, "k": key, "below": n, "dv": r["dv"] if r["status"] == "done" else -1, "gained": r.get("gained_pairs", 0)})
+    return _frame(spark, rows, "q double, k long, below long, dv long, gained long")
+
+
+def measures_w6(spark: SparkSession, d: str) -> DataFrame:
+    """Times against |ST(A,t)| with one target and one entering edge: the insertions, and deletions of the links to such subtrees."""
+    w, rows = _world(spark, d), []
+    lowest = w.store.gen("c").agg(F.min("c1")).first()[0]
+    key = w.store.view.node_key
+    for q, k, _ in by_quantile(spark, d):
+        if k != lowest:
+            rows.append(run_one(w, f"insert (c, c1={k}) into c[c1='{lowest}']/sub") | {"kind": "insert", "cls": f"quantile {q}"})
+        up = w.store.edge("sub", "c").where(key(F.col("cid")) == k).agg(F.min(key(F.col("pid")))).first()[0]
+        if up is not None:
+            rows.append(run_one(w, f"delete c[c1='{up}']/sub/c[c1='{k}']") | {"kind": "delete", "cls": f"quantile {q}"})
+    return _frame(spark, rows, MEASURES)
+
+
+QUERIES["measures_w6"] = measures_w6
+
+
+def measures_incremental(spark: SparkSession, d: str) -> DataFrame:
+    """Seconds to keep L and M after an update, its changes applied, beside computing them anew."""
+    w = build(W.order_view(), W.order_base(spark, d))
+    out: dict[str, list[float]] = {"insert": [], "delete": []}
+    for cls in ("W1", "W2", "W3"):
+        for kind in out:
+            out[kind] += [r["ms_maintain"] / 1000 for r in run_class(w, cls, kind, 2) if r["status"] == "done"]
+    ins, dele = (sum(x) / max(1, len(x)) for x in (out["insert"], out["delete"]))
+    again = w.s["recompute_l"] + w.s["recompute_m"]
+    row = (w.store.edge("db", "c").count(), ins, dele, w.s["recompute_l"], w.s["recompute_m"], again / ins if ins else 0.0, again / dele if dele else 0.0)
+    return spark.createDataFrame([row], "c_rows long, insertion_s double, deletion_s double, recompute_l_s double, recompute_m_s double, over_insertion double, over_deletion double")
+
+
+QUERIES["measures_incremental"] = measures_incremental
+
+
+def measures_spark(spark: SparkSession, d: str) -> DataFrame:
+    """Jobs, stages, tasks and bytes of one update of each class and kind."""
+    w, rows = _world(spark, d), []
+    for cls in ("W1", "W2", "W3"):
+        for kind in ("delete", "insert"):
+            text = operations(w, kind)[cls][0]
+            _, c = measured(spark, lambda text=text: run_one(w, text))
+            rows.append({"cls": cls, "kind": kind, **vars(c)})
+    return _frame(spark, rows, "cls string, kind string, ms double, jobs int, stages int, tasks int, shuffle_bytes long, input_bytes long")
+
+
+QUERIES["measures_spark"] = measures_spark
+
+
+def measures_bounds(spark: SparkSession, d: str) -> DataFrame:
+    """The bounds on maintenance by class of index, with this view's sizes put in."""
+    from dagview.baselines.naive import maintenance_bounds
+
+    w = _world(spark, d)
+    n, v, m = w.store.nodes.count(), w.store.edges.count(), w.reach.count()
+    return spark.createDataFrame(maintenance_bounds(n, v, m, 1, 2, 1, 1), "index string, operation string, bound long")
+
+
+QUERIES["measures_bounds"] = measures_bounds
+SQL["measures_bounds"] = Q.sql_of(
+    "order", "SELECT index, operation, CAST(bound AS BIGINT) AS bound FROM (SELECT (SELECT count(*) FROM N) AS n, (SELECT count(*) FROM E) AS v, (SELECT count(*) FROM R) AS m) z, "
+    "LATERAL (VALUES ('spanning-tree reachability index', 'node insertion', n * v), ('ordered list', 'edge insertion', v), ('L and M from nothing', 'any', v + n * v), ('this, deletion', 'deletion', n * v), "
+    "('this, insertion', 'insertion', 1 + n + 2 + 2 * n), ('M itself', 'size', m), ('entering edges', 'size', 1)) b(index, operation, bound)", closure=True,
+)
+
+
+def ablations(spark: SparkSession, d: str) -> DataFrame:
+    """(variant, ms, rows): the same question by the ways there are to answer it."""
+    w, rows = _world(spark, d), []
+    path = _wide(_parents(w), 100)
+    text = operations(w, "delete")["W1"][0]
+    plan = plan_delete(w.store, parse_update(text), w.reach)
+    up = plan_insert(w.store, complete(w, operations(w, "insert")["W2"][0]), w.reach)
+    root = w.store.root().select("node_id")
+    cases = {
+        "filters by joins": lambda: size_of(evaluate(w.store, path, w.reach).r), "filters by levels": lambda: size_of(evaluate(w.store, path, w.reach, "levels", w.levels).r),
+        "path without M": lambda: size_of(evaluate(w.store, path).r), "deletion in one place": lambda: size_of(maintain.on_delete(w.store, w.reach, w.levels, plan.dv, "few").lost),
+        "deletion by rounds": lambda: size_of(maintain.on_delete(w.store, w.reach, w.levels, plan.dv, "rounds").lost), "insertion in one place": lambda: size_of(maintain.on_insert(w.store, w.reach, w.levels, up, up.dv, "few").gain),
+        "insertion by rounds": lambda: size_of(maintain.on_insert(w.store, w.reach, w.levels, up, up.dv, "rounds").gain), "M with the root's row": lambda: R.build(w.store, w.levels).count(),
+        "M without the root's row": lambda: closure_by_levels(w.store.edges, w.levels, skip=root).count(),
+        "L as a list": lambda: len(maintain.topo_on_insert(T.positions(w.levels), w.reach, up.tree_nodes, up.tree_edges, up.result.r, 10**7)[0]),
+    }
+    for name, work in cases.items():
+        at = time.perf_counter()
+        n = work()
+        rows.append((name, round((time.perf_counter() - at) * 1000, 1), n))
+    return spark.createDataFrame(rows, "variant string, ms double, n_rows long")
+
+
+QUERIES["ablations"] = ablations
+QUERIES["w6_insert_sweep"] = w6_insert_sweep
+# What the first order's node and what is above it come to reach, less what they reach already.
+SQL["w6_insert_sweep"] = Q.sql_of(
+    "order", "SELECT CAST(q AS DOUBLE) AS q, k, n AS below, CASE WHEN k = low THEN 0 WHEN EXISTS (SELECT 1 FROM E WHERE pt = 'sub' AND pk = low AND ck = k) THEN 0 ELSE 1 END AS dv, "
+    "CASE WHEN k = low THEN 0 ELSE (SELECT count(*) FROM (SELECT a.t AS ut, a.k AS uk, b.t AS dt, b.k AS dk FROM (SELECT ut AS t, uk AS k FROM R WHERE dt = 'sub' AND dk = low UNION SELECT 'sub', low) a, "
+    "(SELECT dt AS t, dk AS k, x.kk FROM R, Z x WHERE ut = 'c' AND uk = x.kk UNION SELECT 'c', x.kk, x.kk FROM Z x) b WHERE b.kk = D.k EXCEPT SELECT ut, uk, dt, dk FROM R)) END AS gained "
+    f"FROM D JOIN (VALUES {', '.join(f'({q})' for q in QUANTILES)}) v(q) ON i = CAST(floor(q * (m - 1)) AS BIGINT), (SELECT min(c1) AS low FROM CU)",
+    closure=True, more=_QUANT + f", Z AS (SELECT k AS kk FROM D JOIN (VALUES {', '.join(f'({q})' for q in QUANTILES)}) v(q) ON i = CAST(floor(q * (m - 1)) AS BIGINT))",
 )

@@ -1,3 +1,4 @@
+import os
 import sys
 from pathlib import Path
 
@@ -10,7 +11,7 @@ sys.path.insert(0, str(Path(__file__).resolve().parent.parent))
 def spark():
     from dagview.session import local_session
 
-    s = local_session("dagview-tests", 4)
+    s = local_session("dagview-tests", os.environ.get("TEST_CPUS", "4"))
     s.conf.set("spark.sql.shuffle.partitions", "2")
     s.sparkContext.setLogLevel("ERROR")
     yield s
