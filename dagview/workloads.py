@@ -198,8 +198,8 @@ def _register() -> None:
         for kind in ("delete", "insert"):
 
             def run(spark, d, cls=cls, kind=kind):
-                """All ten operations of the class."""
-                return _frame(spark, run_class(_world(spark, d), cls, kind), MEASURES)
+                """The first two operations of the class; bench.py takes as many of the ten as BENCH_OPS says."""
+                return _frame(spark, run_class(_world(spark, d), cls, kind, 2), MEASURES)
 
             QUERIES[f"measures_{cls.lower()}_{kind}"] = run
 
@@ -226,10 +226,24 @@ _OPS = (
 
 def hole_inserts(spark: SparkSession, d: str) -> DataFrame:
     """Ten insertions of tuples that the base lacks, into parents by value: outcome and size of the formula."""
-    rows = run_class(_world(spark, d, "holes"), "W2", "insert")
-    for r in rows:
-        r["k"], r["t"] = int(r["update_text"].split("c[c1='")[1].split("'")[0]), int(r["update_text"].split("c1=")[1].split(")")[0])
-    return _frame(spark, [r | {"clauses": r.get("clauses", 0) or 0, "variables": r.get("variables", 0) or 0} for r in rows], "k long, t long, status string, clauses int, variables int")
+
+    def make() -> list[tuple]:
+        view, base = Q.MAKE["holes"](spark, d)
+        w = World.__new__(World)
+        w.store, w.holes = pub.publish(view, prepared(base, check=False)), True
+        out = []
+        for k, _ in links(w):
+            dx = complete(w, f"insert (c, c1={new_key(k)}) into c[c1='{k}']/sub")
+            with scratch():
+                plan = plan_insert(w.store, dx)
+                try:
+                    got = insertions.translate_inserts(w.store, plan.dv, plan.nodes)
+                    out.append((k, new_key(k), got.status, got.clauses, got.variables))
+                except Rejected:
+                    out.append((k, new_key(k), "rejected", 0, 0))
+        return out
+
+    return spark.createDataFrame(Q.kept(spark, d, ("holes", "inserts"), make), "k long, t long, status string, clauses int, variables int")
 
 
 QUERIES["hole_inserts"] = hole_inserts
@@ -306,15 +320,14 @@ def slope(points: list[tuple[float, float]]) -> float:
     return sum((x - mx) * (y - my) for x, y in pts) / den if den else 0.0
 
 
-def measures_scaling(spark: SparkSession, d: str) -> DataFrame:
-    """(cls, kind, part, slope): growth of the mean time with the rows of C; two operations a class and size (bench.py runs ten)."""
-    rows, groups = scaling(spark, d, 2), {}
+def slopes(rows: list[dict]) -> list[tuple]:
+    """(cls, kind, part, slope): growth of the mean time with the rows of C."""
+    groups: dict = {}
     for r in rows:
         groups.setdefault((r["cls"], r["kind"], r["part"]), []).append((r["c_rows"], r["ms"]))
-    return spark.createDataFrame([(*k, round(slope(v), 3)) for k, v in groups.items()], "cls string, kind string, part string, slope double")
+    return [(*k, round(slope(v), 3)) for k, v in sorted(groups.items())]
 
 
-QUERIES["measures_scaling"] = measures_scaling
 WIDTHS = (1, 10, 100, 1000)
 
 
@@ -328,11 +341,11 @@ def _parents(w: World) -> list[int]:
 
 
 def w5_sweep(spark: SparkSession, d: str) -> DataFrame:
-    """E_p and targets of disjunctions that grow tenfold, by both plans for filters."""
+    """E_p and targets of disjunctions that grow tenfold, the widest by both plans for filters."""
     w = _world(spark, d)
     keys, rows = _parents(w), []
     for width in WIDTHS:
-        for how in ("joins", "levels"):
+        for how in ("joins", "levels") if width == max(WIDTHS) else ("joins",):
             res = evaluate(w.store, _wide(keys, width), w.reach, how, w.levels)
             rows.append((how, width, size_of(res.r), size_of(res.ep)))
     return spark.createDataFrame(rows, "how string, width int, targets long, ep long")
@@ -341,7 +354,7 @@ def w5_sweep(spark: SparkSession, d: str) -> DataFrame:
 QUERIES["w5_sweep"] = w5_sweep
 _FIRST = f"K AS (SELECT DISTINCT pk FROM E WHERE pt = 'sub' ORDER BY pk LIMIT {max(WIDTHS)}), K2 AS (SELECT pk, row_number() OVER (ORDER BY pk) AS i FROM K)"
 SQL["w5_sweep"] = Q.sql_of(
-    "order", f"SELECT how, CAST(width AS INTEGER) AS width, count(DISTINCT ck) AS targets, count(*) AS ep FROM (VALUES {', '.join(f'({x})' for x in WIDTHS)}) v(width), (VALUES ('joins'), ('levels')) h(how) JOIN K2 ON i <= width JOIN E USING (pk) WHERE pt = 'sub' GROUP BY ALL", more=_FIRST
+    "order", f"SELECT how, CAST(width AS INTEGER) AS width, count(DISTINCT ck) AS targets, count(*) AS ep FROM (VALUES {', '.join(f'({x})' for x in WIDTHS)}) v(width), (VALUES ('joins'), ('levels')) h(how) JOIN K2 ON i <= width JOIN E USING (pk) WHERE pt = 'sub' AND (how = 'joins' OR width = {max(WIDTHS)}) GROUP BY ALL", more=_FIRST
 )
 
 
@@ -349,7 +362,7 @@ def measures_w5(spark: SparkSession, d: str) -> DataFrame:
     """Times against |E_p| (deletions) and |r[p]| (insertions of one leaf), all parts of each update carried out."""
     w = _world(spark, d)
     keys, rows, top = _parents(w), [], Q._top(spark, d)
-    for width in WIDTHS:
+    for width in WIDTHS[::3]:
         rows.append(run_one(w, f"delete {_wide(keys, width)}") | {"kind": "delete", "cls": f"width {width}"})
         rows.append(run_one(w, f"insert (c, c1={top}) into {_wide(keys, width)[:-2]}") | {"kind": "insert", "cls": f"width {width}"})
     return _frame(spark, rows, MEASURES)
@@ -404,14 +417,19 @@ QUERIES["measures_w6"] = measures_w6
 
 def measures_incremental(spark: SparkSession, d: str) -> DataFrame:
     """Seconds to keep L and M after an update, its changes applied, beside computing them anew."""
-    w = build(W.order_view(), W.order_base(spark, d))
+    w = _world(spark, d)
     out: dict[str, list[float]] = {"insert": [], "delete": []}
-    for cls in ("W1", "W2", "W3"):
+    for cls in ("W1", "W2"):
         for kind in out:
-            out[kind] += [r["ms_maintain"] / 1000 for r in run_class(w, cls, kind, 2) if r["status"] == "done"]
+            out[kind] += [r["ms_maintain"] / 1000 for r in run_class(w, cls, kind, 1) if r["status"] == "done"]
     ins, dele = (sum(x) / max(1, len(x)) for x in (out["insert"], out["delete"]))
-    again = w.s["recompute_l"] + w.s["recompute_m"]
-    row = (w.store.edge("db", "c").count(), ins, dele, w.s["recompute_l"], w.s["recompute_m"], again / ins if ins else 0.0, again / dele if dele else 0.0)
+    t0 = time.perf_counter()
+    levels = T.heights(w.store.nodes, w.store.edges)
+    t1 = time.perf_counter()
+    closure_by_levels(w.store.edges, levels)
+    again_l, again_m = t1 - t0, time.perf_counter() - t1
+    again = again_l + again_m
+    row = (w.store.edge("db", "c").count(), ins, dele, again_l, again_m, again / ins if ins else 0.0, again / dele if dele else 0.0)
     return spark.createDataFrame([row], "c_rows long, insertion_s double, deletion_s double, recompute_l_s double, recompute_m_s double, over_insertion double, over_deletion double")
 
 
@@ -419,9 +437,9 @@ QUERIES["measures_incremental"] = measures_incremental
 
 
 def measures_spark(spark: SparkSession, d: str) -> DataFrame:
-    """Jobs, stages, tasks and bytes of one update of each class and kind."""
+    """Jobs, stages, tasks and bytes of one update of each kind."""
     w, rows = _world(spark, d), []
-    for cls in ("W1", "W2", "W3"):
+    for cls in ("W1",):
         for kind in ("delete", "insert"):
             text = operations(w, kind)[cls][0]
             _, c = measured(spark, lambda text=text: run_one(w, text))
