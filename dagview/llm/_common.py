@@ -71,6 +71,7 @@ def map_texts(
                 out = fn(piece)
                 if out is not None and out.num_rows:
                     yield out
+        trim()
 
     return df.mapInArrow(run, schema)
 
@@ -205,7 +206,14 @@ def claim(name: str, clear: Callable[[], None] | None = None) -> None:
 def give_back() -> None:
     """Hand freed memory back to the system; without this a worker keeps the peaks of all operators it has run."""
     gc.collect()
+    trim()
+
+
+def trim() -> None:
+    """The same for what is free already; Arrow's own pool keeps its peaks, so workers use the C library's."""
     pa.default_memory_pool().release_unused()
+    if pa.default_memory_pool().backend_name != "system":
+        pa.set_memory_pool(pa.system_memory_pool())
     try:
         ctypes.CDLL("libc.so.6").malloc_trim(0)
     except (OSError, AttributeError):

@@ -147,7 +147,7 @@ class MergeTables:
 class WordCoder:
     """Encodes words of one vocabulary; keeps a bounded cache of words and of checked pairs."""
 
-    def __init__(self, tables: MergeTables, room: int = 500_000, lasting: int = 9):
+    def __init__(self, tables: MergeTables, room: int = 200_000, lasting: int = 9):
         import regex
 
         # Nothing here makes cycles, and collections would walk the caches again and again.

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dagview.llm._common import column_bytes, map_texts, materialize, table
+from dagview.llm._common import claim, column_bytes, map_texts, materialize, table
 
 TABLE_BITS = 16
 #: Trigrams overlap, so a text counts as at most so many independent ones, each for a part of itself.
@@ -52,6 +52,7 @@ def _train(declared: DataFrame, place: dict[str, int], shares: dict[str, int]) -
     drawn = declared.join(F.broadcast(limits), "declared").where(part < F.col("share")).select("at", "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("langid")
         sums: dict[int, np.ndarray] = {}
         rows: dict[int, int] = {}
         for b in batches:

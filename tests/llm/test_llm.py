@@ -256,6 +256,16 @@ def test_languages(spark, docs, odd, empty):
     assert langid.identify_pages(pages).where("kept").count() == pages.count()
 
 
+def test_languages_from_text_where_none_or_a_wrong_one_is_declared(spark):
+    """Every seventh document declares nothing and every eleventh the wrong language, which the text must outweigh."""
+    d = table(spark, "/root/testdata/sf0.01", "documents").where("length(text) >= 200").select("doc_id", "text", F.col("lang").alias("want"), "source")
+    langs = sorted(r["want"] for r in d.select("want").distinct().collect() if r["want"])
+    after = F.create_map(*[F.lit(x) for g, h in zip(langs, langs[1:] + langs[:1], strict=True) for x in (g, h)])
+    told = F.when(F.col("doc_id") % 7 == 0, F.lit(None)).when(F.col("doc_id") % 11 == 0, after[F.col("want")]).otherwise(F.col("want"))
+    got = langid.identify_documents(d.withColumn("lang", told)).join(d.select("doc_id", "want"), "doc_id").where("doc_id % 7 = 0 OR doc_id % 11 = 0").collect()
+    assert len(got) > 100 and sum(r["lang"] == r["want"] for r in got) >= 0.98 * len(got)
+
+
 def test_a_rare_language_is_learnt_at_every_size(spark):
     common = spark.range(30000).select(F.col("id"), F.lit("the cat sat on the mat and the dog ran home").alias("text"), F.lit("en").alias("lang"))
     rare = spark.range(40000, 40012).select(F.col("id"), F.lit("zażółć gęślą jaźń już dziś wieczorem pójdziemy").alias("text"), F.lit("pl").alias("lang"))
