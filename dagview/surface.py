@@ -369,7 +369,7 @@ def stream_engine(s, d):
     return st.edge("takenBy", "student").where(st.view.node_key(F.col("pid")) == 11).select(st.view.node_key(F.col("cid")).alias("ssn"))
 
 
-@query("stream_state", "SELECT user_id, max_by(kind, o) AS kind, count(*) AS n FROM (SELECT user_id, CASE event_type WHEN 'signup' THEN 'insert' ELSE 'delete' END AS kind, epoch_us(ts) * 1000000 + event_id AS o FROM events WHERE event_type IN ('signup', 'error')) GROUP BY user_id")
+@query("stream_state", f"WITH {_LAST} SELECT user_id, max(kind) FILTER (r = 1) AS kind, count(*) AS n FROM ev GROUP BY user_id")
 def stream_state(s, d):
     """Every user's last operation and their number, in keyed state."""
     s.conf.set("spark.sql.session.timeZone", "UTC")
