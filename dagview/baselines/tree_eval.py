@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dagview.publish import unfold
+from dagview.session import settle
 from dagview.store import EDGE, ViewStore
 from dagview.xpath.evaluate import evaluate
 
@@ -18,7 +19,7 @@ def tree_store(store: ViewStore, max_rows: int | None = None) -> ViewStore:
     nodes = rows.select("etype", "node_id", "occ").join(store.nodes.drop("etype"), "node_id").select("etype", F.col("occ").alias("node_id"), F.col("node_id").alias("shared_id"), *attrs)
     below = rows.where(F.size("path") > 1).select(parent.alias("pid"), F.col("etype").alias("ctype"), F.col("occ").alias("cid"))
     edges = below.join(rows.select(F.col("occ").alias("pid"), F.col("etype").alias("ptype")), "pid").select(*EDGE)
-    return _Tree(store.view, nodes, edges, store.base)
+    return _Tree(store.view, settle(nodes, "tree-nodes"), settle(edges, "tree-edges"), store.base)
 
 
 class _Tree(ViewStore):
