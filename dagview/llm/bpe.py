@@ -1,9 +1,10 @@
 """Word-level BPE encoding and decoding by speculation and verification.
 
-A word's tokens are guessed by greedy longest match. A guess is right exactly when every two neighbours are
+A word's tokens are guessed by greedy longest match, all new words at once. A guess is right exactly when every two neighbours are
 compatible: replaying the merges of both from last to first, no merge across their border would have come earlier
 than the next merge that consumes a symbol at the border. That test runs on arrays of pairs with numpy; only words
-with an incompatible pair go through exact merging. Words repeat, so a bounded cache keeps their ids.
+with an incompatible pair go through exact merging, which is in arrays as well. Words repeat, so a bounded cache keeps
+their ids.
 """
 
 from __future__ import annotations
@@ -12,17 +13,22 @@ import gc
 import hashlib
 import json
 import re
-import struct
 from dataclasses import dataclass, field
+from functools import cached_property
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
 from dagview.llm._common import claim, column_texts, env_path, map_texts, table
 
 END = "\ue000"
 NEVER = np.int64(1 << 40)
+#: The rank of pairs that never merge; the number of symbols (a byte, or a byte that ends a word); words of up to LONG
+#: symbols, which are all but a few, are guessed and merged many at once.
+NO_RANK, SYMBOLS, LONG = (1 << 24) - 1, 512, 63
 #: Texts of only these characters need no normalisation beyond lower case, and split at plain white space.
 UNUSUAL = re.compile("[^\t\n\r\x20-\x7e\xa1-įı-ɏ]")
 
@@ -34,6 +40,54 @@ def byte_chars() -> dict[int, str]:
     return {b: chr(b) if b in keep else chr(next(extra)) for b in range(256)}
 
 
+class Grid:
+    """A sparse matrix whose rows are laid over each other in one array, so that many cells are read at once."""
+
+    def __init__(self, rows: np.ndarray, cols: np.ndarray, values: np.ndarray, n_rows: int, n_cols: int, missing: int):
+        order = np.lexsort((cols, rows))
+        rows, cols, values = rows[order], cols[order], values[order]
+        names, at, sizes = np.unique(rows, return_index=True, return_counts=True)
+        self.missing = missing
+        self.base = np.zeros(n_rows, np.int32)
+        # No base is negative, as places begin behind the width of a row.
+        used = np.ones(n_cols, bool)
+        low = n_cols
+        for i in np.argsort(-sizes, kind="stable").tolist():
+            if sizes[i] == 1:
+                break
+            own = cols[at[i] : at[i] + sizes[i]]
+            begin = low
+            while True:
+                if begin + n_cols + 1024 > len(used):
+                    used = np.append(used, np.zeros(len(used) + 1024, bool))
+                free = begin + np.flatnonzero(~used[begin : begin + 1024])
+                fits = ~used[(free - own[0])[:, None] + own].any(1)
+                if fits.any():
+                    break
+                begin += 1024
+            self.base[names[i]] = free[fits.argmax()] - own[0]
+            used[self.base[names[i]] + own] = True
+            while used[low : low + 64].all():
+                low += 64
+        one = sizes == 1
+        used = np.append(used, np.zeros(one.sum(), bool))
+        self.base[names[one]] = np.flatnonzero(~used)[: one.sum()] - cols[at[one]]
+        where = self.base[rows] + cols
+        self.owner = np.full(self.base.max() + n_cols, -1, np.int32)
+        self.value = np.full(len(self.owner), missing, np.int32)
+        self.owner[where], self.value[where] = rows, values
+
+    def get(self, rows: np.ndarray, cols: np.ndarray) -> np.ndarray:
+        at = self.base[rows] + cols
+        return np.where(self.owner[at] == rows, self.value[at], self.missing)
+
+
+def ragged(first: np.ndarray, count: np.ndarray) -> np.ndarray:
+    """The positions first[i], first[i] + 1, ... of all i, count[i] of each."""
+    ends = np.cumsum(count)
+    return np.repeat(first - ends + count, count) + np.arange(ends[-1] if len(ends) else 0)
+
+
 @dataclass
 class MergeTables:
     """Arrays describing a merge list; built once on the driver, sent to executors (their size is the vocabulary's)."""
@@ -45,6 +99,10 @@ class MergeTables:
     pair_keys: np.ndarray
     pair_ranks: np.ndarray
     pair_ids: np.ndarray
+    merges: Grid | None = None
+    trie: Grid | None = None
+    accepts: np.ndarray | None = None
+    symbol_ids: np.ndarray | None = None
     spelled: dict[str, int] = field(default_factory=dict)
     guessable: dict[str, int] = field(default_factory=dict)
     longest: int = 1
@@ -83,8 +141,32 @@ class MergeTables:
         t.guessable = {s: i for s, i in t.spelled.items() if t.merge_exactly(s) == [i]}
         t.longest = max(map(len, t.guessable))
         t.source = hashlib.sha256(text.encode()).hexdigest()
+        t.merges = Grid(keys // n, keys % n, ranks, n, n, NO_RANK)
+        t._plant()
         return t
 
+    def _plant(self) -> None:
+        """The guessable tokens as a trie over bytes, 256 more for a word's last byte; SYMBOLS ends a word."""
+        codes = {c: b for b, c in byte_chars().items()}
+        next_of: dict[tuple[int, int], int] = {}
+        accepts = [-1]
+        for s, i in self.guessable.items():
+            path = [codes[c] for c in s.removesuffix(END)]
+            if s.endswith(END):
+                path[-1] += 256
+            state = 0
+            for b in path:
+                state = next_of.setdefault((state, b), len(accepts))
+                if state == len(accepts):
+                    accepts.append(-1)
+            accepts[state] = i
+        edges = np.array([(a, b, c) for (a, b), c in next_of.items()], np.int64)
+        self.trie = Grid(edges[:, 0], edges[:, 1], edges[:, 2], len(accepts), SYMBOLS + 1, -1)
+        self.accepts = np.array(accepts, np.int32)
+        self.symbol_ids = np.full(SYMBOLS + 1, -1, np.int32)
+        for c, b in codes.items():
+            self.symbol_ids[b], self.symbol_ids[b + 256] = self.spelled.get(c, -1), self.spelled.get(c + END, -1)
+
     def symbols(self, spelled: str) -> list[int]:
         body = [*spelled]
         if body[-1] == END:
@@ -122,10 +204,83 @@ class MergeTables:
                 return []
         return out
 
+    def guess_many(self, symbols: np.ndarray, starts: np.ndarray, out: np.ndarray) -> np.ndarray:
+        """guess() for words that begin at starts: out has each token where it begins. Returns which words got stuck."""
+        stuck = np.zeros(len(starts), bool)
+        word, state = np.arange(len(starts)), np.zeros(len(starts), np.int64)
+        begin, at = starts.copy(), starts.copy()
+        token, stop = np.full(len(starts), -1), starts.copy()
+        while len(word):
+            state = self.trie.get(state, symbols[at])
+            on = state >= 0
+            at = at + on
+            found = np.where(on, self.accepts[state], -1)
+            hit = found >= 0
+            token, stop = np.where(hit, found, token), np.where(hit, at, stop)
+            done = ~on
+            none = done & (token < 0)
+            stuck[word[none]] = True
+            told = done & ~none
+            out[begin[told]] = token[told]
+            begin, at = np.where(told, stop, begin), np.where(done, stop, at)
+            token, state = np.where(done, -1, token), np.where(done, 0, state)
+            gone = none | (told & (symbols[stop] == SYMBOLS))
+            if gone.any():
+                word, state, begin, at, token, stop = (x[~gone] for x in (word, state, begin, at, token, stop))
+        return stuck
+
+    def merge_many(self, symbols: np.ndarray, starts: np.ndarray, sizes: np.ndarray, out: np.ndarray) -> None:
+        """merge_exactly() for words of up to LONG symbols: out has the tokens from each word's start on.
+
+        A round merges the first of the lowest pairs of every word: rank and place are one number, so that it is a minimum.
+        """
+        order = np.argsort(sizes, kind="stable")
+        for i in range(0, len(order), 8192):
+            first, size = starts[order[i : i + 8192]], sizes[order[i : i + 8192]]
+            width, n = int(size.max()), len(first)
+            place = np.arange(width)[:, None]
+            there = place < size
+            ids = np.full((width + 1, n), -1, np.int32)
+            ids[:-1][there] = self.symbol_ids[symbols[(first + place)[there]]]
+            keys = np.full((width, n), (NO_RANK + 1) * 64, np.int32)
+            both = there[1:]
+            keys[:-1][both] = self.merges.get(ids[:-2][both], ids[1:-1][both]) * 64 + np.broadcast_to(place[:-1], both.shape)[both]
+            after, before = np.repeat(np.arange(1, width + 2), n), np.repeat(np.arange(-1, width), n)
+            after.reshape(width + 1, n)[:-1][place + 1 >= size] = width
+            flat, lives, col = ids.ravel(), there.ravel(), np.arange(n)
+            while len(col):
+                best = keys.min(axis=0)
+                go = best < NO_RANK * 64
+                if 2 * go.sum() < len(col):
+                    keys, col, best, go = np.ascontiguousarray(keys[:, go]), col[go], best[go], go[go]
+                    if not len(col):
+                        break
+                k, own = len(col), np.flatnonzero(go)
+                c, p, rank = col[own], (best[own] & 63).astype(np.int64), best[own] >> 6
+                right = after[p * n + c]
+                then, prior = after[right * n + c], before[p * n + c]
+                flat[p * n + c] = self._by_rank[rank]
+                lives[right * n + c] = False
+                after[p * n + c], before[then * n + c] = then, p
+                cells = keys.ravel()
+                cells[right * k + own] = (NO_RANK + 1) * 64
+                made = flat[p * n + c]
+                # Beyond the last symbol is -1, which no pair has.
+                cells[p * k + own] = np.where(then < width, self.merges.get(made, np.maximum(flat[then * n + c], 0)), NO_RANK) * 64 + p
+                has = prior >= 0
+                p, c, own, made, prior = p[has], c[has], own[has], made[has], prior[has]
+                cells[prior * k + own] = self.merges.get(flat[prior * n + c], made) * 64 + prior
+            out[ragged(first, there.sum(0))] = ids[:-1].T[there.T]
+
+    @cached_property
+    def _by_rank(self) -> np.ndarray:
+        made = np.zeros(len(self.pair_ranks), np.int32)
+        made[self.pair_ranks] = self.pair_ids
+        return made
+
     def cross_rank(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
-        key = a * len(self.tokens) + b
-        at = np.minimum(np.searchsorted(self.pair_keys, key), len(self.pair_keys) - 1)
-        return np.where(self.pair_keys[at] == key, self.pair_ranks[at], NEVER)
+        found = self.merges.get(a, b).astype(np.int64)
+        return np.where(found == NO_RANK, NEVER, found)
 
     def compatible(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         """For each pair of tokens, whether merging never crosses their border."""
@@ -145,96 +300,141 @@ class MergeTables:
 
 
 class WordCoder:
-    """Encodes words of one vocabulary; keeps a bounded cache of words and of checked pairs."""
+    """Encodes words of one vocabulary; keeps the ids of a bounded number of chunks (texts without white space)."""
 
-    def __init__(self, tables: MergeTables, room: int = 200_000, lasting: int = 9):
+    def __init__(self, tables: MergeTables, room: int = 200_000):
         import regex
 
         # Nothing here makes cycles, and collections would walk the caches again and again.
         gc.disable()
-        self.t, self.room, self.lasting = tables, room, lasting
+        self.t, self.room = tables, room
         self.to_char = byte_chars()
-        self.pieces = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|\p{L}+|\p{N}|[^\s\p{L}\p{N}]+")
-        self.cache: dict[str, tuple[bytes, str]] = {}
-        self.pair_ok: dict[int, bool] = {}
+        self.from_char = {c: b for b, c in self.to_char.items()}
+        self.pieces = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|\p{L}+|\p{N}|[^\s\p{L}\p{N}]+|\n")
+        self.tokens = pa.array(tables.tokens, pa.string())
         self.guessed = self.failed = 0
         self.special = regex.compile("(" + "|".join(map(regex.escape, tables.special)) + ")") if tables.special else None
-
-    def words_of(self, chunk: str) -> list[str]:
-        return self.pieces.findall(chunk)
-
-    def encode_words(self, words: list[str]) -> list[list[int]]:
+        self._forget([])
+
+    def _forget(self, kept: list[str]) -> None:
+        """Empty the cache but for some chunks. Special tokens are in it always, marked by a line end."""
+        special = np.array([*self.t.special.values()], np.int32)
+        count, ids = np.ones(len(special), np.int64), special
+        if kept:
+            slots = self._find(kept)
+            count = np.append(count, self.count[slots])
+            ids = np.append(ids, self.ids[ragged(self.first[slots], self.count[slots])])
+        self.slots = dict(zip([*("\n" + s for s in self.t.special), *kept], range(len(count)), strict=True))
+        self.ids, self.count, self.first = ids, count, np.cumsum(count) - count
+        self.met = np.zeros(len(count), bool)
+
+    def encode_flat(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all words one after the other, number of ids of each)."""
         t, n = self.t, len(self.t.tokens)
-        spelled = ["".join(map(self.to_char.__getitem__, w.encode())) + END for w in words]
-        ids = [t.guess(s) for s in spelled]
-        sizes = np.array([max(0, len(x) - 1) for x in ids])
-        first = np.array([p for x in ids for p in x[:-1]], np.int64)
-        second = np.array([p for x in ids for p in x[1:]], np.int64)
-        keys, back = np.unique(first * n + second, return_inverse=True)
-        known = self.pair_ok
-        fresh = np.array([k for k in keys.tolist() if k not in known], np.int64)
-        if len(known) > 400_000:
-            known.clear()
-            fresh = keys
-        if len(fresh):
-            known.update(zip(fresh.tolist(), t.compatible(fresh // n, fresh % n).tolist(), strict=True))
-        fine = np.array([known[k] for k in keys.tolist()], bool)[back] if len(keys) else np.ones(0, bool)
+        if not words:
+            return np.zeros(0, np.int32), np.zeros(0, np.int64)
+        data = np.frombuffer(("\n".join(words) + "\n").encode(), np.uint8)
+        ends = np.flatnonzero(data == 10)
+        starts = np.append(0, ends[:-1] + 1)
+        length = ends - starts
+        symbols = data.astype(np.int64)
+        symbols[ends - 1] += 256
+        symbols[ends] = SYMBOLS
+        out = np.full(len(data), -1, np.int32)
         wrong = np.zeros(len(words), bool)
-        wrong[np.repeat(np.arange(len(words)), sizes)[~fine]] = True
-        for i, x in enumerate(ids):
-            if wrong[i] or not x:
-                ids[i] = t.merge_exactly(spelled[i])
-                self.failed += 1
+        short = length <= LONG
+        wrong[short] = t.guess_many(symbols, starts[short], out)
+        spell = lambda i: "".join(map(self.to_char.__getitem__, words[i].encode())) + END
+        for i in np.flatnonzero(~short).tolist():
+            own = t.guess(spell(i))
+            out[starts[i] : starts[i] + len(own)] = own
+            wrong[i] = not own
+        told = np.flatnonzero(out >= 0)
+        token, owner = out[told].astype(np.int64), np.searchsorted(ends, told)
+        near = owner[:-1] == owner[1:]
+        keys, back = np.unique(token[:-1][near] * n + token[1:][near], return_inverse=True)
+        wrong[owner[:-1][near][~t.compatible(keys // n, keys % n)[back]]] = True
+        again = np.flatnonzero(wrong)
+        out[ragged(starts[again], length[again])] = -1
+        many = again[short[again]]
+        t.merge_many(symbols, starts[many], length[many], out)
+        for i in again[~short[again]].tolist():
+            own = t.merge_exactly(spell(i))
+            out[starts[i] : starts[i] + len(own)] = own
         self.guessed += len(words)
-        return ids
+        self.failed += len(again)
+        there = out >= 0
+        return out[there], np.add.reduceat(there, starts, dtype=np.int64)
 
-    def learn(self, chunks: set[str]) -> None:
-        """Put chunks (texts without white space) in the cache: ids as bytes, and their decoding."""
-        if len(self.cache) + len(chunks) > self.room:
-            # Short chunks come again most; long ones make room.
-            self.cache = {c: v for c, v in self.cache.items() if len(c) <= self.lasting}
-            if len(self.cache) + len(chunks) > 2 * self.room:
-                self.cache = {}
-        fresh = [c for c in chunks if c not in self.cache]
-        split = [self.words_of(c) for c in fresh]
-        words = list({w for s in split for w in s})
-        ids = dict(zip(words, self.encode_words(words), strict=True)) if words else {}
-        for c, s in zip(fresh, split, strict=True):
-            own = [i for w in s for i in ids[w]]
-            self.cache[c] = (struct.pack(f"<{len(own)}I", *own), self.decode(own))
-
-    def decode(self, ids: list[int]) -> str:
-        """This vocabulary's file names no decoder: tokens are joined by spaces."""
-        return " ".join(map(self.t.tokens.__getitem__, ids))
+    def encode_words(self, words: list[str]) -> list[list[int]]:
+        ids, sizes = self.encode_flat(words)
+        return [x.tolist() for x in np.split(ids, np.cumsum(sizes)[:-1])] if words else []
+
+    def learn(self, fresh: list[str]) -> None:
+        """Put chunks that aren't there in the cache."""
+        pieces = self.pieces.findall("\n".join(fresh) + "\n")
+        words = dict.fromkeys(pieces)
+        del words["\n"]
+        ids, sizes = self.encode_flat([*words])
+        number = dict(zip(words, range(len(words)), strict=True)) | {"\n": -1}
+        at = np.fromiter(map(number.__getitem__, pieces), np.int64, len(pieces))
+        inside = at >= 0
+        own, chunk = at[inside], np.cumsum(~inside)[inside]
+        count = np.bincount(chunk, sizes[own], len(fresh)).astype(np.int64)
+        self.slots.update(zip(fresh, range(len(self.first), len(self.first) + len(fresh)), strict=True))
+        self.first = np.append(self.first, len(self.ids) + np.cumsum(count) - count)
+        self.count = np.append(self.count, count)
+        self.met = np.append(self.met, np.zeros(len(fresh), bool))
+        self.ids = np.append(self.ids, ids[ragged((np.cumsum(sizes) - sizes)[own], sizes[own])])
 
     def chunks_of(self, text: str, library) -> list[str]:
         """White-space-free pieces of the normalised text."""
         if UNUSUAL.search(text) is None:
             return text.lower().split()
         plain = library.normalizer.normalize_str(text)
-        chars = {c: b for b, c in self.to_char.items()}
+        chars = self.from_char
         out = []
         for piece, _ in library.pre_tokenizer.pre_tokenize_str(plain):
             out.append(bytes(map(chars.__getitem__, piece)).decode())
         return out
 
-    def encode_texts(self, texts: list[str], library) -> list[tuple[bytes, str]]:
-        parts = []
+    def encode_texts(self, texts: list[str], library) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all texts one after the other, number of ids of each)."""
+        chunks: list[str] = []
+        stops = [0]
         for t in texts:
-            segments = self.special.split(t) if self.special and any(x in t for x in self.t.special) else [t]
-            parts.append([(s,) if i % 2 else self.chunks_of(s, library) for i, s in enumerate(segments)])
-        self.learn(set().union(*(x for p in parts for x in p if isinstance(x, list))))
-        out, cache = [], self.cache
-        for p in parts:
-            found = []
-            for x in p:
-                if isinstance(x, tuple):
-                    i = self.t.special[x[0]]
-                    found.append((struct.pack("<I", i), self.t.tokens[i]))
-                else:
-                    found.extend(map(cache.__getitem__, x))
-            out.append((b"".join([a for a, _ in found]), " ".join([b for _, b in found if b])))
-        return out
+            if self.special and any(x in t for x in self.t.special):
+                for i, s in enumerate(self.special.split(t)):
+                    chunks.extend(["\n" + s] if i % 2 else self.chunks_of(s, library))
+            else:
+                chunks.extend(self.chunks_of(t, library))
+            stops.append(len(chunks))
+        slots = self._find(chunks)
+        missing = np.flatnonzero(slots < 0)
+        self.met[slots[slots >= 0]] = True
+        if len(missing):
+            met = [*map(chunks.__getitem__, missing.tolist())]
+            self.learn([*dict.fromkeys(met)])
+            slots[missing] = self._find(met)
+        count = self.count[slots]
+        total = np.append(0, np.cumsum(count))[stops]
+        ids = self.ids[ragged(self.first[slots], count)]
+        if len(self.slots) > self.room:
+            # Chunks that were met again since they were learnt, or since the last time, come again most.
+            again = [c for c, m in zip(self.slots, self.met.tolist(), strict=True) if m and c[0] != "\n"]
+            self._forget(again if 2 * len(again) < self.room else [])
+        return ids, np.diff(total)
+
+    def _find(self, chunks: list[str]) -> np.ndarray:
+        return np.fromiter(map(self.slots.get, chunks, repeat(-1)), np.int64, len(chunks))
+
+    def decode_texts(self, ids: np.ndarray, sizes: np.ndarray) -> pa.Array:
+        """This vocabulary's file names no decoder: tokens are joined by spaces."""
+        return pc.binary_join(pa.ListArray.from_arrays(offsets(sizes), self.tokens.take(pa.array(ids))), " ")
+
+
+def offsets(sizes: np.ndarray, width: int = 1) -> pa.Array:
+    return pa.array((np.append(0, np.cumsum(sizes)) * width).astype(np.int32))
 
 
 _CODERS: dict[str, WordCoder] = {}
@@ -267,10 +467,10 @@ def encode_decode(docs: DataFrame, vocab: str = "word_bpe_49k.json", id_col: str
     shared = docs.sparkSession.sparkContext.broadcast(MergeTables.load(vocab))
 
     def fn(batch: pa.RecordBatch) -> pa.RecordBatch:
-        done = coder(shared.value).encode_texts(column_texts(batch, "text"), library(vocab))
-        return pa.RecordBatch.from_arrays(
-            [batch.column("id"), pa.array([a for a, _ in done], pa.binary()), pa.array([b for _, b in done], pa.string())], ["id", "ids", "decoded"]
-        )
+        c = coder(shared.value)
+        ids, sizes = c.encode_texts(column_texts(batch, "text"), library(vocab))
+        packed = pa.Array.from_buffers(pa.binary(), len(sizes), [None, offsets(sizes, 4).buffers()[1], pa.py_buffer(ids.astype("<u4"))])
+        return pa.RecordBatch.from_arrays([batch.column("id"), packed, c.decode_texts(ids, sizes)], ["id", "ids", "decoded"])
 
     kind = dict(docs.dtypes)[id_col]
     return map_texts(docs.selectExpr(f"`{id_col}` AS id", f"`{text_col}` AS text"), fn, f"id {kind}, ids binary, decoded string").withColumnRenamed("id", id_col)
@@ -297,11 +497,11 @@ def encoded(docs: DataFrame, vocab: str = "word_bpe_49k.json") -> DataFrame:
     schema = StructType([*own.schema.fields, *StructType.fromDDL("n_tokens long, ids array<int>, ids_sha256 string, decoded_sha256 string").fields])
 
     def fn(batch: pa.RecordBatch) -> pa.RecordBatch:
-        done = coder(shared.value).encode_texts([t or "" for t in batch.column(at).to_pylist()], library(vocab))
-        sizes = np.array([len(a) // 4 for a, _ in done], np.int64)
-        ids = np.frombuffer(b"".join([a for a, _ in done]), "<i4")
-        lists = pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(sizes)).astype(np.int32)), pa.array(ids))
-        marks = [[hashlib.sha256(x).hexdigest() for x in col] for col in ([a for a, _ in done], [b.encode() for _, b in done])]
+        c = coder(shared.value)
+        ids, sizes = c.encode_texts([t or "" for t in batch.column(at).to_pylist()], library(vocab))
+        lists = pa.ListArray.from_arrays(offsets(sizes), pa.array(ids))
+        parts = np.split(ids.astype("<u4"), np.cumsum(sizes)[:-1])
+        marks = [[hashlib.sha256(x).hexdigest() for x in col] for col in (parts, c.decode_texts(ids, sizes).cast(pa.binary()).to_pylist())]
         return pa.RecordBatch.from_arrays([*batch.columns, pa.array(sizes), lists, *[pa.array(m, pa.string()) for m in marks]], [*batch.schema.names, *added])
 
     return map_texts(own, fn, schema)

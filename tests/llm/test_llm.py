@@ -164,6 +164,31 @@ def test_speculation_with_verification_equals_exact_merging(words):
         assert ids == t.merge_exactly("".join(map(c.to_char.__getitem__, w.encode())) + bpe.END)
 
 
+def test_words_are_guessed_and_merged_many_at_once(monkeypatch):
+    """Also those whose guess fails: none goes through the merging of single words, but for very long ones."""
+    import random
+
+    t, r = _tables(), random.Random(3)
+    words = ["".join(r.choice("abcdeéilnorstxß你") for _ in range(r.randint(1, 20))) for _ in range(3000)] + ["ab" * 31 + "c", "x" * 63, "\x00", "ÿ"]
+    long = ["nor" * 30, "x" * 64, "你" * 40]
+    c = bpe.WordCoder(t)
+    spell = lambda w: "".join(map(c.to_char.__getitem__, w.encode())) + bpe.END
+    want = [t.merge_exactly(spell(w)) for w in words + long]
+    assert c.encode_words(words + long) == want and c.encode_words([]) == []
+    monkeypatch.setattr(bpe.MergeTables, "merge_exactly", None)
+    before = c.failed
+    assert c.encode_words(words) == want[: len(words)] and c.failed > before + 500
+
+
+def test_a_full_cache_changes_no_ids(texts):
+    lib, c = library("word_bpe_49k.json"), bpe.WordCoder(_tables(), room=50)
+    for t in [*[t for t in ODD if t], *[*texts.values()][:60], "", "\n<|endoftext|>\n <|ENDOFTEXT|>x"]:
+        ids, sizes = c.encode_texts([t, "", t], lib)
+        want = lib.encode(t, add_special_tokens=False).ids
+        assert ids.tolist() == want * 2 and sizes.tolist() == [len(want), 0, len(want)]
+        assert c.decode_texts(ids, sizes).to_pylist() == [lib.decode(want, skip_special_tokens=False), "", lib.decode(want, skip_special_tokens=False)]
+
+
 _T = []
 
 
