@@ -37,11 +37,21 @@ def sessions(events: DataFrame, gap: str) -> DataFrame:
 
 
 def drain(stream: DataFrame, name: str, mode: str = "complete") -> DataFrame:
-    """Run a stream over what there is, to its end, and return the result table."""
+    """Run a stream over what there is, to its end, and return the result table: the last batch's rows in complete mode,
+    else the rows of all batches. Batches are tables in the shared folder, so no result has to fit the driver."""
     spark = stream.sparkSession
-    q = stream.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", f"{shared_dir(spark)}/cp-{name}").trigger(availableNow=True).start()
+    path = f"{shared_dir(spark)}/st-{name}"
+    batches: list[str] = []
+
+    def one(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/{number}")
+        batches.append(f"{path}/{number}")
+
+    q = stream.writeStream.outputMode(mode).queryName(name).foreachBatch(one).option("checkpointLocation", f"{shared_dir(spark)}/cp-{name}").trigger(availableNow=True).start()
     q.awaitTermination()
-    return spark.table(name)
+    if not batches:
+        return spark.createDataFrame([], stream.schema)
+    return spark.read.schema(stream.schema).parquet(*(batches[-1:] if mode == "complete" else dict.fromkeys(batches)))
 
 
 def run_batches(stream: DataFrame, handle: Callable[[str, DataFrame, int], None], name: str) -> None:
